@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -58,3 +59,42 @@ def shared_folder(spark: SparkSession, name: str) -> str:
     if sc.getCheckpointDir() is None:
         sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
     return f"{sc.getCheckpointDir()}/{name}-{uuid.uuid4().hex}"
+
+
+def by_group(df: DataFrame, key: str, of: Callable[[list[pa.Array]], tuple | None], schema: str) -> DataFrame:
+    """of(columns) for each group of rows with one key, as a stream over sorted partitions: one
+    call costs far less than a grouped pandas function's, so many small groups are no burden.
+    Groups must be bounded by the caller. of returns Arrow arrays or numpy arrays, or None."""
+    names = [f.split()[0] for f in schema.split(", ")]
+    at = df.columns.index(key)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def groups(t: pa.Table, bounds: np.ndarray) -> Iterator[pa.RecordBatch]:
+            columns = [c.chunk(0) if c.num_chunks == 1 else pa.concat_arrays(c.chunks) for c in t.columns]
+            outs = []
+            for s, e in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+                if (out := of([c.slice(s, e - s) for c in columns])) is not None and len(out[0]):
+                    outs.append(out)
+            if outs:
+                yield pa.RecordBatch.from_arrays([pa.concat_arrays([o if isinstance(o, pa.Array) else pa.array(o) for o in column]) for column in zip(*outs, strict=True)], names)
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            keys = batch.column(at).to_numpy(zero_copy_only=False)
+            if keys[0] == keys[-1] and held[0].column(at)[0].as_py() == keys[0]:
+                continue  # still the same group
+            t = pa.Table.from_batches(held)
+            k = t.column(at).to_numpy()
+            bounds = np.concatenate(([0], np.flatnonzero(np.diff(k)) + 1))
+            yield from groups(t, bounds)  # all but the last, which may go on
+            held = t.slice(int(bounds[-1])).to_batches()
+        if held:
+            t = pa.Table.from_batches(held)
+            k = t.column(at).to_numpy()
+            yield from groups(t, np.concatenate(([0], np.flatnonzero(np.diff(k)) + 1, [len(k)])))
+
+    return df.repartition(key).sortWithinPartitions(key).mapInArrow(run, schema)
