@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import SPACE_CHARS, ascii_lower, column_rows, durable, table, text_of
+from meetwalk.llm.common import SPACE_CHARS, ascii_lower, durable, table, text_of
 
 MIN_LENGTH = 10
 KEY_BYTES = 16
@@ -38,11 +38,24 @@ def line_key(line: bytes) -> bytes | None:
     return hashlib.sha256(line).digest()[:KEY_BYTES]
 
 
+def _bare(line: Column) -> Column:
+    return ascii_lower(F.btrim(line, F.lit(SPACE_CHARS)))
+
+
+def _digest(bare: Column) -> Column:
+    return F.unhex(F.substring(F.sha2(bare, 256), 1, 2 * KEY_BYTES))
+
+
+def _key(line: Column) -> Column:
+    """line_key by JVM functions."""
+    bare = _bare(line)
+    return F.when(F.length(bare) >= MIN_LENGTH, _digest(bare))
+
+
 def _keys(text: Column) -> Column:
-    """Distinct keys of a text, by JVM functions; equal to line_key."""
-    stripped = F.transform(F.split(text, "\n", -1), lambda s: ascii_lower(F.btrim(s, F.lit(SPACE_CHARS))))
-    long_enough = F.filter(stripped, lambda s: F.length(s) >= MIN_LENGTH)
-    return F.array_distinct(F.transform(long_enough, lambda s: F.unhex(F.substring(F.sha2(s, 256), 1, 2 * KEY_BYTES))))
+    """Distinct keys of a text's lines."""
+    bare = F.transform(F.split(text, "\n", -1), _bare)
+    return F.array_distinct(F.transform(F.filter(bare, lambda s: F.length(s) >= MIN_LENGTH), _digest))
 
 
 def references(docs: DataFrame) -> DataFrame:
@@ -218,27 +231,18 @@ class LineIndex:
         with a shared key goes, except in the smallest document that holds it."""
         drops = self._maybe_shared(references(docs)).join(self.shared, "key").filter("doc > first")
         drops = drops.groupBy("doc").agg(F.collect_set("key").alias("drop"))
-        rows = docs.select("doc_id", text_of(docs).alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("_doc"))
-        rows = rows.join(drops, rows["_doc"] == drops["doc"], "left").select(F.col("doc_id").cast("long").alias("doc_id"), "text", "drop")
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for ids, texts, drop in column_rows(batches):
-                kept, n_lines, n_dropped = [], [], []
-                for text, bad in zip(texts, drop, strict=True):
-                    if not bad:
-                        kept.append(text)
-                        n_lines.append(text.count("\n") + 1)
-                        n_dropped.append(0)
-                        continue
-                    lines = text.encode("utf-8", "surrogatepass").split(b"\n")
-                    gone = set(bad)
-                    stay = [s for s in lines if line_key(s) not in gone]
-                    kept.append(b"\n".join(stay).decode("utf-8", "surrogatepass"))
-                    n_lines.append(len(lines))
-                    n_dropped.append(len(lines) - len(stay))
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(kept, pa.string()), pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], ["doc_id", "text", "n_lines", "n_dropped"])
-
-        return rows.mapInArrow(run, "doc_id long, text string, n_lines long, n_dropped long")
+        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(docs).alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("_doc"))
+        rows = rows.join(drops, rows["_doc"] == drops["doc"], "left").withColumn("lines", F.split("text", "\n", -1))
+        # Texts stay on the JVM side: what is left of a text is put together where its lines were joined with their verdicts.
+        stay = F.filter("lines", lambda s: ~F.coalesce(F.array_contains(F.col("drop"), _key(s)), F.lit(False)))
+        rows = rows.select("doc_id", "text", "lines", F.when(F.col("drop").isNotNull(), stay).alias("stay"))
+        n_lines = F.size("lines").cast("long")
+        return rows.select(
+            "doc_id",
+            F.when(F.col("stay").isNull(), F.col("text")).otherwise(F.array_join("stay", "\n")).alias("text"),
+            n_lines.alias("n_lines"),
+            F.when(F.col("stay").isNull(), F.lit(0)).otherwise(n_lines - F.size("stay")).cast("long").alias("n_dropped"),
+        )
 
 
 def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
