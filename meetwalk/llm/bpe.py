@@ -14,6 +14,7 @@ from __future__ import annotations
 import hashlib
 import json
 import os
+import struct
 from collections.abc import Iterator
 from functools import cache
 
@@ -23,12 +24,14 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import column_rows, table
+from meetwalk.llm.common import column_rows, short_batches, table
 
 #: The published pattern that splits text before the merges: one fixed value.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Words whose encodings a worker remembers, so that its memory stays bounded.
-REMEMBERED = 200_000
+#: Words whose encodings a worker remembers in each of two generations, so that its memory stays bounded.
+REMEMBERED = 50_000
+#: Answers about pairs of tokens that it remembers.
+PAIRS = 200_000
 FOREVER = 1 << 60
 
 
@@ -53,7 +56,7 @@ class Automaton:
         self.right: dict[int, int] = {}
         self.born: dict[int, int] = {}
         #: When the arc y was taken from the state x: the differences between copies and originals.
-        self.removed: dict[tuple[int, int], int] = {}
+        self.removed: dict[int, int] = {}
         self.arcs: dict[int, bool] = {}
         live = {tokens[bytes([b])] for b in range(256) if bytes([b]) in tokens}
         for when, (a, b) in enumerate(merges):
@@ -61,15 +64,17 @@ class Automaton:
             if uv in live or u not in live or v not in live or not self._arc(u, when, v):
                 continue  # no state has the arcs that this merge would join
             self.left[uv], self.right[uv], self.born[uv] = u, v, when
-            self.removed[u, v] = when
+            self.removed[u << 20 | v] = when
             live.add(uv)
-        self.start: dict[bytes, int | None] = {}
-        for token, i in tokens.items():
-            if i in live:
-                for k in range(1, len(token)):
-                    self.start.setdefault(token[:k], None)
-                self.start[token] = i
-        self.memory: dict[str, tuple[int, str, bytes]] = {}
+        #: Arcs of the first state, and the length of the longest one by its first three bytes.
+        self.start = {token: i for token, i in tokens.items() if i in live}
+        self.longest: dict[bytes, int] = {}
+        for token in self.start:
+            if len(token) > 2:
+                self.longest[token[:3]] = max(len(token), self.longest.get(token[:3], 2))
+        #: Of words: ids joined by commas, bytes that the labels spell, ids as packed 32-bit numbers.
+        self.memory: dict[str, tuple[str, bytes, bytes]] = {}
+        self.before: dict[str, tuple[str, bytes, bytes]] = {}
 
     def _arc(self, x: int, when: int, y: int) -> bool:
         """Whether the state entered by x had an arc y just before that merge. A state is a copy of
@@ -80,7 +85,7 @@ class Automaton:
         while True:
             at, copied = x, FOREVER
             while True:
-                if (gone := removed.get((at, y), FOREVER)) < copied and gone <= when and gone != FOREVER:
+                if (gone := removed.get(at << 20 | y, FOREVER)) < copied and gone <= when and gone != FOREVER:
                     return False
                 if at not in right:
                     break
@@ -91,86 +96,89 @@ class Automaton:
             when = min(when, born[y])
             y = left[y]
 
+    def _follows(self, pair: int) -> bool:
+        """Whether an arc leads on; pair is the last label and the next one."""
+        if len(self.arcs) >= PAIRS:
+            self.arcs.clear()
+        ok = self.arcs[pair] = self._arc(pair >> 20, FOREVER, pair & 0xFFFFF)
+        return ok
+
     def encode_bytes(self, word: bytes) -> list[int]:
-        """The path of a byte string: longest arcs first, stepping back where a path ends. A place
-        that was reached once is not tried again, for only one path leads to it."""
-        trie, arcs, n = self.start, self.arcs, len(word)
-        whole = trie.get(word)
+        """The path of a byte string, by depth-first search with the longest arcs first. A place that
+        led nowhere is not tried again, for only one path leads to it."""
+        start, longest, arcs, n = self.start, self.longest, self.arcs, len(word)
+        whole = start.get(word)
         if whole is not None:
             return [whole]
         path: list[int] = []
-        ends = [0]
-        dead = set()
-        choices: list[list[tuple[int, int]]] = []
-        while True:
-            at = ends[-1]
-            if at == n:
-                return path
-            if len(choices) < len(ends):
-                found, j = [], at + 1
-                while j <= n:
-                    piece = word[at:j]
-                    if piece not in trie:
+        begins: list[int] = []
+        dead: set[int] = set()
+        at, last = 0, -1
+        j = min(n, longest.get(word[:3], 2))
+        while at < n:
+            while j > at:
+                t = start.get(word[at:j])
+                if t is not None and j not in dead:
+                    if last < 0:
                         break
-                    if (t := trie[piece]) is not None:
-                        found.append((t, j))
-                    j += 1
-                choices.append(found)
-            moved = False
-            while choices[-1]:
-                t, j = choices[-1].pop()
-                if j in dead:
-                    continue
-                if path:
-                    pair = path[-1] << 20 | t
-                    ok = arcs.get(pair)
-                    if ok is None:
-                        if len(arcs) > 2_000_000:
-                            arcs.clear()
-                        ok = arcs[pair] = self._arc(path[-1], FOREVER, t)
-                    if not ok:
-                        continue
+                    ok = arcs.get(last << 20 | t)
+                    if ok if ok is not None else self._follows(last << 20 | t):
+                        break
+                j -= 1
+            if j > at:
                 path.append(t)
-                ends.append(j)
-                moved = True
-                break
-            if not moved:
-                if not path:
-                    raise ValueError("a byte has no token")
+                begins.append(at)
+                at, last = j, t
+                j = min(n, at + longest.get(word[at : at + 3], 2))
+            elif path:
                 dead.add(at)
+                j = at - 1  # shorter than the arc that is undone
+                at = begins.pop()
                 path.pop()
-                ends.pop()
-                choices.pop()
-
-    def _pieces(self, text: str) -> Iterator[tuple[int, str, bytes]]:
-        memory = self.memory
+                last = path[-1] if path else -1
+            else:
+                raise ValueError("a byte has no token")
+        return path
+
+    def _look_up(self, word: str) -> tuple[str, bytes, bytes]:
+        """A word that the young generation lacks: from the old one, or encoded anew. When the young
+        generation is full it becomes the old one, so that words in use are never forgotten."""
+        known = self.before.get(word)
+        if known is None:
+            ids = self.encode_bytes(word.encode("utf-8", "surrogatepass"))
+            known = ",".join(map(str, ids)), b"".join([self.bytes_of[i] for i in ids]), struct.pack(f"<{len(ids)}i", *ids)
+        if len(word) <= 48:
+            if len(self.memory) >= REMEMBERED:
+                self.memory, self.before = {}, self.memory
+            self.memory[word] = known
+        return known
+
+    def _pieces(self, text: str) -> list[tuple[str, bytes, bytes]]:
+        out = []
         for part in self.cut.split(text) if self.cut else (text,):
             if part in self.specials:
                 i = self.specials[part]
-                yield 1, str(i), part.encode()
-                continue
-            for word in self.words.findall(part):
-                known = memory.get(word)
-                if known is None:
-                    ids = self.encode_bytes(word.encode("utf-8", "surrogatepass"))
-                    if len(memory) >= REMEMBERED:
-                        memory.clear()
-                    known = len(ids), ",".join(map(str, ids)), b"".join([self.bytes_of[i] for i in ids])
-                    if len(word) <= 64:
-                        memory[word] = known
-                yield known
+                out.append((str(i), part.encode(), struct.pack("<i", i)))
+            else:
+                get = self.memory.get
+                for word in self.words.findall(part):
+                    known = get(word)
+                    if known is None:
+                        known = self._look_up(word)
+                        get = self.memory.get
+                    out.append(known)
+        return out
 
     def encode(self, text: str) -> list[int]:
-        ids = ",".join([p[1] for p in self._pieces(text)])
-        return [int(i) for i in ids.split(",")] if ids else []
+        return np.frombuffer(b"".join([p[2] for p in self._pieces(text)]), "<i4").tolist()
 
     def decode(self, ids: list[int]) -> str:
         return b"".join([self.bytes_of[i] for i in ids]).decode("utf-8", "replace")
 
-    def round_trip(self, text: str) -> tuple[int, str, str]:
-        """Number of tokens, the ids joined by commas, and the text that the path's labels spell."""
-        pieces = list(self._pieces(text))
-        return sum(p[0] for p in pieces), ",".join([p[1] for p in pieces]), b"".join([p[2] for p in pieces]).decode("utf-8", "replace")
+    def round_trip(self, text: str) -> tuple[bytes, str, str]:
+        """The ids as packed numbers and joined by commas, and the text that the path's labels spell."""
+        strings, spelled, packed = zip(*self._pieces(text), strict=True) if text else ((), (), ())
+        return b"".join(packed), ",".join(strings), b"".join(spelled).decode("utf-8", "replace")
 
 
 def compile_vocabulary(raw: bytes) -> Automaton:
@@ -211,20 +219,19 @@ def encode(docs: DataFrame, vocabulary: str | None = None, ids: bool = True) ->
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = _automaton(sent.value)
         sha = lambda s: hashlib.sha256(s.encode("utf-8", "surrogatepass")).hexdigest()
-        for doc_ids, texts in column_rows(batches, 128):
+        for doc_ids, texts in column_rows(batches, 64):
             rows = [machine.round_trip(t or "") for t in texts]
-            columns = [pa.array(doc_ids, pa.int64()), pa.array([r[0] for r in rows], pa.int64()), pa.array([sha(r[1]) for r in rows]), pa.array([sha(r[2]) for r in rows])]
+            sizes = [len(r[0]) // 4 for r in rows]
+            columns = [pa.array(doc_ids, pa.int64()), pa.array(sizes, pa.int64()), pa.array([sha(r[1]) for r in rows]), pa.array([sha(r[2]) for r in rows])]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             if ids:
-                offsets = np.concatenate(([0], np.cumsum([r[0] for r in rows]))).astype(np.int32)
-                flat = ",".join([r[1] for r in rows if r[1]])
-                values = np.array(flat.split(","), dtype=np.int32) if flat else np.empty(0, np.int32)
-                columns.append(pa.ListArray.from_arrays(pa.array(offsets), pa.array(values)))
+                offsets = np.concatenate(([0], np.cumsum(sizes))).astype(np.int32)
+                columns.append(pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join([r[0] for r in rows]), "<i4"))))
                 names.append("token_ids")
             yield pa.RecordBatch.from_arrays(columns, names)
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", token_ids array<int>" * ids
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    return short_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
 
 def decode(tokens: DataFrame, vocabulary: str | None = None) -> DataFrame:
@@ -237,7 +244,7 @@ def decode(tokens: DataFrame, vocabulary: str | None = None) -> DataFrame:
         for doc_ids, lists in column_rows(batches, 128):
             yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), pa.array([None if x is None else machine.decode(x) for x in lists], pa.string())], ["doc_id", "text"])
 
-    return tokens.select(F.col("doc_id").cast("long").alias("doc_id"), "token_ids").mapInArrow(run, "doc_id long, text string")
+    return short_batches(tokens).select(F.col("doc_id").cast("long").alias("doc_id"), "token_ids").mapInArrow(run, "doc_id long, text string")
 
 
 def op8_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 SPACE = r"[\x20\x09-\x0D]"
 SPACE_CHARS = " \t\n\x0b\x0c\r"
 #: A side is broadcast only when a count has shown that it holds at most this many narrow rows.
-BROADCAST_ROWS = 500_000
+BROADCAST_ROWS = 200_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,6 +33,22 @@ def durable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def release(df: DataFrame) -> None:
+    """Lets Spark delete the shuffle files of steps whose results are written out: it does so once
+    the driver's garbage collector has found their plans, which on a quiet driver may be never."""
+    gc.collect()
+    df.sparkSession.sparkContext._jvm.System.gc()
+
+
+def short_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
+    """df, of whole texts, for a Python function: lowers this session's number of rows that go to
+    Python at once, if it is larger, so that a task holds a thousand texts and not ten thousand."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= rows:
+        conf.set(name, str(rows))
+    return df
+
+
 def text_of(docs: DataFrame, column: str = "text") -> Column:
     return F.coalesce(docs[column], F.lit(""))
 

@@ -13,7 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import SPACE, durable, table, text_of
+from meetwalk.llm.common import SPACE, bounded_hint, durable, table, text_of
 
 #: Digests are dealt to this many summaries by their first byte, so that no single task merges them all.
 SUMMARIES = 256
@@ -84,13 +84,15 @@ def exact_duplicates(docs: DataFrame) -> DataFrame:
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
     """docs without the copies; same columns. Rows that repeat both doc_id and text count as
-    copies. The shuffle of texts is against the dropped ids only, which Spark may broadcast."""
+    copies. Texts are held against the dropped ids, which are broadcast if a count shows that they
+    are few; else both are shuffled."""
     marks = durable(exact_duplicates(docs))
     gone = marks.filter(~F.col("kept"))
     same_id = gone.filter(F.col("doc_id").eqNullSafe(F.col("keep_id")))
-    others = gone.filter(~F.col("doc_id").eqNullSafe(F.col("keep_id"))).select(F.col("doc_id").alias("_gone"), F.col("text_sha256").alias("_of"))
-    keyed = docs.withColumn("_digest", F.sha2(normalised(docs), 256))
-    kept = keyed.join(others.distinct(), keyed["doc_id"].eqNullSafe(F.col("_gone")) & (keyed["_digest"] == F.col("_of")), "left_anti")
+    others = gone.filter(~F.col("doc_id").eqNullSafe(F.col("keep_id"))).select(F.col("doc_id").alias("_gone"), F.unhex("text_sha256").alias("_of"))
+    others = durable(others.distinct())
+    keyed = docs.withColumn("_digest", F.unhex(F.sha2(normalised(docs), 256)))
+    kept = keyed.join(bounded_hint(others, others.count()), keyed["doc_id"].eqNullSafe(F.col("_gone")) & (keyed["_digest"] == F.col("_of")), "left_anti")
     if not same_id.isEmpty():
         kept = kept.dropDuplicates(["doc_id", "_digest"])
     return kept.drop("_digest")

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import column_rows, table
+from meetwalk.llm.common import column_rows, short_batches, table
 
 DIMENSIONS = 1024
 #: 0 is the gap, 1 to 26 are a to z, the rest share all other letters by code point.
@@ -71,7 +71,7 @@ def fit(docs: DataFrame, per_language: int = FIT_PER_LANGUAGE) -> dict[str, np.n
     """Unit prototypes by language, learned from rows with a lang and a text. Rows are drawn by a
     hash of doc_id at a rate that gives about per_language texts of each language; what comes to
     the driver is one vector a language. An empty table gives no language."""
-    labelled = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
+    labelled = short_batches(docs).filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
     sizes = labelled.groupBy("lang").count().limit(MAX_LANGUAGES + 1)
     counts = {r["lang"]: r["count"] for r in sizes.collect()}
     if len(counts) > MAX_LANGUAGES:
@@ -130,7 +130,7 @@ def classify(docs: DataFrame, prototypes: dict[str, np.ndarray], keep: tuple[str
             yield pd.DataFrame({"lang_pred": preds, "score": scores})
 
     run = F.pandas_udf(predict, "lang_pred string, score double")
-    marked = docs.withColumn("_p", run(F.col("text")))
+    marked = short_batches(docs).withColumn("_p", run(F.col("text")))
     return marked.select("doc_id", *keep, F.col("_p.lang_pred").alias("lang_pred"), F.col("_p.score").alias("score"))
 
 

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import bounded_hint, column_rows, durable, table
+from meetwalk.llm.common import bounded_hint, column_rows, durable, short_batches, table
 from meetwalk.llm.components import components
 
 BITS = 64
@@ -29,7 +29,7 @@ MAX_BITS = 4
 BLOCK = 4096
 #: Buckets up to this size are compared by shifts over the sorted rows, larger ones one by one.
 SMALL = 128
-ALWAYS = 1 << 16
+SHINGLES_AT_ONCE = 1 << 16
 
 
 def fingerprint(text: str | None) -> int:
@@ -45,8 +45,8 @@ def fingerprint(text: str | None) -> int:
     n = len(words) - SHINGLE + 1
     digest = xxhash.xxh64_intdigest
     votes = np.zeros(BITS, np.int64)
-    for at in range(0, n, ALWAYS):
-        stop = min(n, at + ALWAYS)
+    for at in range(0, n, SHINGLES_AT_ONCE):
+        stop = min(n, at + SHINGLES_AT_ONCE)
         spans = zip(starts[at:stop].tolist(), ends[at + SHINGLE - 1 : stop + SHINGLE - 1].tolist(), strict=True)
         hashes = np.fromiter([digest(joined[s:e], SEED) for s, e in spans], np.uint64, stop - at)
         votes += np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
@@ -61,7 +61,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
             fps = np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(fps)], ["doc_id", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, fp long")
+    return short_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, fp long")
 
 
 def plan_segments(n: int, max_bits: int = MAX_BITS) -> list[tuple[int, int, int]]:
@@ -207,7 +207,8 @@ def drop_near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame
     """docs with the smallest doc_id of each component; same columns. Rows without doc_id cannot
     be told apart by id and stay; rows that repeat a doc_id go or stay together."""
     gone = near_duplicates(docs, max_bits).filter("doc_id != component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(durable(gone), docs["doc_id"] == F.col("_gone"), "left_anti")
+    gone = durable(gone)
+    return docs.join(bounded_hint(gone, gone.count()), docs["doc_id"] == F.col("_gone"), "left_anti")
 
 
 def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
