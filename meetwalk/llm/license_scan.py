@@ -148,3 +148,31 @@ def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.array_join(F.array_sort(F.array_distinct(F.concat(labels, found))), ",").alias("labels"),
         F.when(F.size("base") > 0, F.lit(1.0)).otherwise(best).alias("score"),
     )
+
+
+def oracle_sql() -> str:
+    """The query in SQL, with k-grams as word lists in place of hashes."""
+    quoted = lambda ws: "[" + ", ".join(f"'{w}'" for w in ws) + "]"
+    texts = [(label, words_of(t)) for label, some in TEMPLATES.items() for t in some]
+    templates = ", ".join(f"({k}, '{label}', {quoted(ws)})" for k, (label, ws) in enumerate(texts) if len(ws) >= GRAM)
+    phrases = ", ".join(f"({quoted(p.split(' '))}, '{label}')" for p, label in PHRASES.items())
+    upper = "".join(map(chr, range(65, 91)))
+    return rf"""
+WITH d AS (SELECT doc_id, trim(regexp_replace(translate(coalesce(text, ''), '{upper}', '{upper.lower()}'), '{SEPARATOR}', ' ', 'g'), ' ') AS joined FROM documents),
+n AS (SELECT doc_id, CASE WHEN joined = '' THEN []::VARCHAR[] ELSE string_split(joined, ' ') END AS w FROM d),
+p AS (SELECT * FROM (VALUES {phrases}) v(p, label)),
+base AS (SELECT doc_id, label, i - 1 AS j FROM (SELECT doc_id, w, unnest(generate_series(1, len(w))) AS i FROM n) JOIN p ON w[i:i + len(p) - 1] = p),
+t AS (SELECT template, label, len(ws) - {GRAM - 1} AS grams, i - 1 AS j, ws[i:i + {GRAM - 1}] AS g FROM (SELECT *, unnest(generate_series(1, len(ws) - {GRAM - 1})) AS i FROM (VALUES {templates}) v(template, label, ws))),
+g AS (SELECT doc_id, i - 1 AS pos, w[i:i + {GRAM - 1}] AS g FROM (SELECT doc_id, w, unnest(generate_series(1, len(w) - {GRAM - 1})) AS i FROM n)),
+lines AS (SELECT doc_id, template, label, grams, pos - j AS diagonal, list(DISTINCT j) AS ats FROM g JOIN t USING (g) GROUP BY ALL),
+cut AS (SELECT *, CASE WHEN diagonal - lag(diagonal) OVER o <= {DRIFT} THEN 0 ELSE 1 END AS new FROM lines WINDOW o AS (PARTITION BY doc_id, template ORDER BY diagonal)),
+spans AS (SELECT *, sum(new) OVER (PARTITION BY doc_id, template ORDER BY diagonal) AS span FROM cut),
+found AS (SELECT doc_id, label, len(list_distinct(flatten(list(ats)))) / grams AS cover FROM spans GROUP BY doc_id, template, label, grams, span HAVING len(list_distinct(flatten(list(ats)))) / grams >= {COVER}),
+b AS (SELECT doc_id, count(*) AS n_base, min(j) AS first_word, max(j) AS last_word, list(DISTINCT label) AS labels FROM base GROUP BY doc_id),
+f AS (SELECT doc_id, list(DISTINCT label) AS labels, max(cover) AS cover FROM found GROUP BY doc_id)
+SELECT n.doc_id, len(w) AS n_words, coalesce(n_base, 0) AS n_base, first_word, last_word,
+       coalesce(array_to_string(list_sort(b.labels), ','), '') AS base_labels,
+       coalesce(array_to_string(list_sort(list_distinct(list_concat(coalesce(b.labels, []), coalesce(f.labels, [])))), ','), '') AS labels,
+       CASE WHEN n_base > 0 THEN 1.0 ELSE coalesce(cover, 0.0) END::DOUBLE AS score
+FROM n LEFT JOIN b USING (doc_id) LEFT JOIN f USING (doc_id)
+"""

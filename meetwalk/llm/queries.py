@@ -27,5 +27,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 ORACLE_SQL: dict[str, str] = {
     "op2_exact_dedup": exact_dedup.OP2_SQL,
     "op3_line_dedup": line_dedup.OP3_SQL,
+    "op4_secret_scan": secret_scan.oracle_sql(),
     "op6_embedding_near_dedup": embedding_dedup.OP6_SQL,
+    "op9_license_scan": license_scan.oracle_sql(),
 }

@@ -156,3 +156,48 @@ def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = scan(table(spark, sf_dir, "documents"))
     counts = [_n_of(k).alias(f"n_{name}") for k, name in enumerate(KINDS[:3])]
     return found.select("doc_id", *counts, F.sha2(_written(F.col("base")), 256).alias("base_sha256"), _written(F.sort_array(F.concat("base", "extra"))).alias("spans"))
+
+
+def oracle_sql() -> str:
+    """The query in SQL: the same patterns and tests over list functions."""
+    quote = lambda p: "'" + p.replace("'", "''") + "'"
+
+    def located(kind: int, pattern: str, group: int, keep: str = "true") -> str:
+        p = quote(pattern)
+        return (
+            f"SELECT doc_id, {kind} AS kind, list_sum(list_transform(gaps[1:i], lambda s: length(s))) + coalesce(list_sum(list_transform(hits[1:i - 1], lambda s: length(s))), 0) AS start, length(hits[i]) AS n, vals[i] AS value "
+            f"FROM (SELECT doc_id, string_split_regex(t, {p}) AS gaps, regexp_extract_all(t, {p}, 0) AS hits, regexp_extract_all(t, {p}, {group}) AS vals, unnest(generate_series(1, len(regexp_extract_all(t, {p}, 0)))) AS i FROM d) WHERE {keep}"
+        )
+
+    tail = lambda z: f"exp(-pow(abs({z}), 2) / 2) * 0.3989422804014327 * (1 / (1 + 0.2316419 * abs({z}))) * (0.319381530 + (1 / (1 + 0.2316419 * abs({z}))) * (-0.356563782 + (1 / (1 + 0.2316419 * abs({z}))) * (1.781477937 + (1 / (1 + 0.2316419 * abs({z}))) * (-1.821255978 + (1 / (1 + 0.2316419 * abs({z}))) * 1.330274429))))"
+    letters, freedom = UPPER + LOWER + DIGITS, CLASSES - 1.0
+    names = "[" + ", ".join(f"'{k}'" for k in KINDS) + "]"
+    written = f"string_agg(({names})[kind + 1] || ':' || start::BIGINT || ':' || stop::BIGINT, ',' ORDER BY start, kind)"
+    return rf"""
+WITH d AS MATERIALIZED (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+base AS MATERIALIZED (SELECT doc_id, kind, start, start + n AS stop FROM (
+  {located(0, ASSIGN, 2, f"length(vals[i]) >= {ASSIGN_VALUE}")} UNION ALL {located(1, ACCESS, 0)} UNION ALL {located(2, HEX, 0)})),
+token AS (SELECT doc_id, start, start + n AS stop, value FROM ({located(3, TOKEN, 0)}) k
+  WHERE NOT EXISTS (SELECT 1 FROM base b WHERE b.doc_id = k.doc_id AND b.start < k.start + k.n AND k.start < b.stop)),
+body AS (SELECT *, regexp_replace(value, '=+$', '') AS s FROM token),
+alpha AS (SELECT *, CASE WHEN regexp_full_match(s, '[0-9a-f]+') THEN '{DIGITS}abcdef' WHEN regexp_full_match(s, '[0-9A-F]+') THEN '{DIGITS}ABCDEF'
+  WHEN regexp_full_match(s, '[A-Z2-7]+') AND regexp_matches(s, '[2-7]') THEN '{UPPER}234567' WHEN regexp_full_match(s, '[0-9A-Za-z]+') THEN '{letters}'
+  WHEN regexp_matches(s, '[_-]') THEN '{letters}-_' ELSE '{letters}+/' END AS a FROM body),
+sym AS (SELECT doc_id, start, stop, length(a) AS size, list_filter(list_transform(string_split(s, ''), lambda c: instr(a, c) - 1), lambda v: v >= 0) AS x FROM alpha),
+one AS (SELECT *, len(x)::DOUBLE AS n, len(list_filter(x, lambda v: v * 2 >= size))::DOUBLE AS high, list_sum(x) / len(x) AS mid FROM sym WHERE len(x) >= {CLASSES}),
+two AS (SELECT *, list_sum(list_transform(range(0, {CLASSES}), lambda k: pow(len(list_filter(x, lambda v: floor(v * {CLASSES} / size) = k)) - n / {CLASSES}, 2) / (n / {CLASSES}))) AS chi,
+  1 + list_sum(list_transform(range(1, len(x)), lambda i: CASE WHEN (x[i] * 2 >= size) <> (x[i + 1] * 2 >= size) THEN 1 ELSE 0 END)) AS runs, 2 * high * (n - high) / n + 1 AS mean,
+  list_sum(list_transform(x, lambda v: pow(v - mid, 2))) AS spread, list_sum(list_transform(range(1, len(x)), lambda i: (x[i] - mid) * (x[i + 1] - mid))) AS lag FROM one),
+three AS (SELECT *, (pow(chi / {freedom}, 1.0 / 3) - (1 - 2 / (9 * {freedom}))) / sqrt(2 / (9 * {freedom})) AS zc, (mean - 1) * (mean - 2) / (n - 1) AS var,
+  (lag / greatest(spread, 1e-9) * n + 1) / sqrt(n) AS zs FROM two),
+four AS (SELECT *, (runs - mean) / sqrt(greatest(var, 1e-9)) AS zr FROM three),
+five AS (SELECT doc_id, start, stop, 1 - pow(1 - least(CASE WHEN zc > 0 THEN {tail("zc")} ELSE 1 - {tail("zc")} END, CASE WHEN var <= 0 THEN 0 ELSE 2 * {tail("zr")} END, CASE WHEN spread <= 0 THEN 0 ELSE 2 * {tail("zs")} END), 3) AS p FROM four),
+weighed AS (SELECT *, p * sum(stop - start) OVER w / (count(*) OVER w * (stop - start)) AS q, count(*) OVER w AS m FROM five WINDOW w AS (PARTITION BY doc_id)),
+ranked AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY q) AS rank FROM weighed),
+barred AS (SELECT *, coalesce(max(q) FILTER (q <= {RATE} * rank / m) OVER (PARTITION BY doc_id), -1) AS bar FROM ranked),
+every AS (SELECT * FROM base UNION ALL SELECT doc_id, 3, start, stop FROM barred WHERE q > bar),
+b AS (SELECT doc_id, count(*) FILTER (kind = 0) AS a, count(*) FILTER (kind = 1) AS c, count(*) FILTER (kind = 2) AS h, {written} AS s FROM base GROUP BY doc_id),
+e AS (SELECT doc_id, {written} AS s FROM every GROUP BY doc_id)
+SELECT d.doc_id, coalesce(a, 0) AS n_assign, coalesce(c, 0) AS n_access, coalesce(h, 0) AS n_hex, sha256(coalesce(b.s, '')) AS base_sha256, coalesce(e.s, '') AS spans
+FROM d LEFT JOIN b USING (doc_id) LEFT JOIN e USING (doc_id)
+"""
