@@ -11,6 +11,7 @@ exactly one path, which is its encoding; the labels of the path, written out, ar
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import json
 import os
@@ -29,10 +30,13 @@ from meetwalk.llm.common import column_rows, short_batches, table
 #: The published pattern that splits text before the merges: one fixed value.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Words whose encodings a worker remembers in each of two generations, so that its memory stays bounded.
-REMEMBERED = 50_000
+REMEMBERED = 120_000
 #: Answers about pairs of tokens that it remembers.
 PAIRS = 200_000
 FOREVER = 1 << 60
+END = -1
+#: No token has more bytes than this.
+MAX_TOKEN = 256
 
 
 @cache
@@ -66,12 +70,14 @@ class Automaton:
             self.left[uv], self.right[uv], self.born[uv] = u, v, when
             self.removed[u << 20 | v] = when
             live.add(uv)
-        #: Arcs of the first state, and the length of the longest one by its first three bytes.
-        self.start = {token: i for token, i in tokens.items() if i in live}
-        self.longest: dict[bytes, int] = {}
-        for token in self.start:
-            if len(token) > 2:
-                self.longest[token[:3]] = max(len(token), self.longest.get(token[:3], 2))
+        self.whole = {token: i for token, i in tokens.items() if i in live}
+        #: Arcs of the first state by their bytes: nested tables, with the label at END.
+        self.start: dict = {}
+        for token, i in self.whole.items():
+            node = self.start
+            for byte in token:
+                node = node.setdefault(byte, {})
+            node[END] = i
         #: Of words: ids joined by commas, bytes that the labels spell, ids as packed 32-bit numbers.
         self.memory: dict[str, tuple[str, bytes, bytes]] = {}
         self.before: dict[str, tuple[str, bytes, bytes]] = {}
@@ -106,43 +112,56 @@ class Automaton:
     def encode_bytes(self, word: bytes) -> list[int]:
         """The path of a byte string, by depth-first search with the longest arcs first. A place that
         led nowhere is not tried again, for only one path leads to it."""
-        start, longest, arcs, n = self.start, self.longest, self.arcs, len(word)
-        whole = start.get(word)
+        whole = self.whole.get(word)
         if whole is not None:
             return [whole]
+        arcs, n = self.arcs, len(word)
         path: list[int] = []
         begins: list[int] = []
+        waiting: list[list[dict]] = []
         dead: set[int] = set()
-        at, last = 0, -1
-        j = min(n, longest.get(word[:3], 2))
-        while at < n:
-            while j > at:
-                t = start.get(word[at:j])
+        at, last, along = 0, -1, self._along(word, 0)
+        while True:
+            while along:
+                j = at + len(along)
+                t = along.pop().get(END)
                 if t is not None and j not in dead:
                     if last < 0:
                         break
                     ok = arcs.get(last << 20 | t)
                     if ok if ok is not None else self._follows(last << 20 | t):
                         break
-                j -= 1
-            if j > at:
-                path.append(t)
-                begins.append(at)
-                at, last = j, t
-                j = min(n, at + longest.get(word[at : at + 3], 2))
-            elif path:
+            else:
+                if not path:
+                    raise ValueError("a byte has no token")
                 dead.add(at)
-                j = at - 1  # shorter than the arc that is undone
-                at = begins.pop()
+                at, along = begins.pop(), waiting.pop()
                 path.pop()
                 last = path[-1] if path else -1
-            else:
-                raise ValueError("a byte has no token")
-        return path
+                continue
+            path.append(t)
+            if j == n:
+                return path
+            begins.append(at)
+            waiting.append(along)
+            at, last, along = j, t, self._along(word, j)
+
+    def _along(self, word: bytes, at: int) -> list[dict]:
+        """Tables of the arcs' bytes from a place on, as far as any arc goes."""
+        out, node = [], self.start
+        for byte in word[at : at + MAX_TOKEN]:
+            node = node.get(byte)
+            if node is None:
+                break
+            out.append(node)
+        return out
 
     def _look_up(self, word: str) -> tuple[str, bytes, bytes]:
         """A word that the young generation lacks: from the old one, or encoded anew. When the young
         generation is full it becomes the old one, so that words in use are never forgotten."""
+        known = self.memory.get(word)  # an earlier word of the same text may have brought it
+        if known is not None:
+            return known
         known = self.before.get(word)
         if known is None:
             ids = self.encode_bytes(word.encode("utf-8", "surrogatepass"))
@@ -160,13 +179,16 @@ class Automaton:
                 i = self.specials[part]
                 out.append((str(i), part.encode(), struct.pack("<i", i)))
             else:
-                get = self.memory.get
-                for word in self.words.findall(part):
-                    known = get(word)
-                    if known is None:
-                        known = self._look_up(word)
-                        get = self.memory.get
-                    out.append(known)
+                words = self.words.findall(part)
+                known = list(map(self.memory.get, words))
+                i = -1
+                while True:
+                    try:
+                        i = known.index(None, i + 1)
+                    except ValueError:
+                        break
+                    known[i] = self._look_up(words[i])
+                out += known
         return out
 
     def encode(self, text: str) -> list[int]:
@@ -200,6 +222,7 @@ def _automaton(raw: bytes) -> Automaton:
     name = hashlib.sha256(raw).hexdigest()
     if name not in _compiled:
         _compiled[name] = compile_vocabulary(raw)
+        gc.freeze()  # its tables stay: the collector need not walk them again and again
     return _compiled[name]
 
 
