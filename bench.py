@@ -53,8 +53,7 @@ def main() -> None:
         t = Transitions.of(g)
         q = sample_queries(t.nodes, N_QUERIES)
         p = WalkParams(r=R)
-        large = name == "purchase_supplier"  # factored by passes over the arcs, the others on the driver
-        idx = timed(f"{name}_subspace_build", lambda: subspace.build_index(None, WalkParams(r=R, max_passes=3), "block_power" if large else "driver", t=t))
+        idx = timed(f"{name}_subspace_build", lambda: subspace.build_index(None, WalkParams(r=R, max_passes=3), t=t))
         timed(f"{name}_subspace_query", lambda: total(subspace.multi_source(idx, q)))
         timed(f"{name}_subspace_topk", lambda: subspace.top_k(idx, q, 10).count())
         if name in ("user_succession", "user_top3"):

@@ -124,26 +124,28 @@ def _driver(t: Transitions, p: WalkParams) -> Svd:
     return Svd(from_numpy(spark, ids, b), s[:k], from_numpy(spark, ids, c), s)
 
 
-def _block(t: Transitions, p: WalkParams, krylov: bool) -> Svd:
+def _block(t: Transitions, p: WalkParams, krylov: bool, most: int = 8) -> Svd:
+    """Subspace iteration: each pass multiplies a block by M and M'. The Krylov form keeps the blocks
+    of up to most passes side by side, and then starts again from the best r columns: it isolates
+    directions whose singular values lie close together, where the plain form is slow. Passes go on
+    until the residual is small, for slow spectra tell nothing in advance about their number."""
     n = t.nodes.count()
     width = min(n, p.r + p.oversample)
-    q = orthonormalise(durable(spmm(t, start_block(t.nodes, width, p.seed), transpose=True)))
-    kept, passes = q, 0
-    while True:
-        q = orthonormalise(durable(spmm(t, orthonormalise(durable(spmm(t, q))), transpose=True)))
-        passes += 1
-        if krylov and width_of(kept) + width_of(q) <= min(n, 8 * width):
-            kept = orthonormalise(durable(concat_columns(kept, q)))
-        else:
-            kept = orthonormalise(durable(concat_columns(kept, q))) if krylov and passes <= p.power_passes else q
-        if passes < p.power_passes:
+    block = orthonormalise(durable(spmm(t, start_block(t.nodes, width, p.seed), transpose=True)))
+    kept = block
+    for passes in range(1, p.max_passes + 1):
+        block = orthonormalise(durable(spmm(t, orthonormalise(durable(spmm(t, block))), transpose=True)))
+        kept = orthonormalise(durable(concat_columns(kept, block))) if krylov else block
+        full = width_of(kept) + width > min(n, most * width)
+        if passes < p.power_passes and not full:
             continue
-        out = _finish(t, kept if krylov else q, p.r)
+        out = _finish(t, kept, p.r)
         out.passes, out.residual = passes, svd_residual(t, out)
-        if out.residual <= p.tol * max(out.d[0], 1e-300) or passes >= p.max_passes or width_of(q) >= n:
-            return out
-        if krylov:
-            kept = out.b if width_of(kept) + width > min(n, 8 * width) else kept
+        if out.residual <= p.tol * max(out.d[0], 1e-300) or width_of(block) >= n:
+            break
+        if krylov and full:
+            kept = out.b
+    return out
 
 
 def gram_lanczos(t: Transitions, r: int) -> np.ndarray:

@@ -237,7 +237,7 @@ def load_index(spark: SparkSession, path: str, fingerprint: str | None = None) -
     m = json.loads(spark.read.text(f"{path}/manifest").first()["value"])
     if fingerprint is not None and m["fingerprint"] != fingerprint:
         warnings.warn("the index belongs to another state of the graph", stacklevel=2)
-    factor = spark.read.schema("node LONG, b ARRAY<DOUBLE>" + "" * m["symmetric"] + ("" if m["symmetric"] else ", f ARRAY<DOUBLE>")).parquet(f"{path}/factor")
+    factor = spark.read.schema("node LONG, b ARRAY<DOUBLE>" + ("" if m["symmetric"] else ", f ARRAY<DOUBLE>")).parquet(f"{path}/factor")
     return SubspaceIndex(factor, np.array(m["w"]), np.array(m["d"]), WalkParams(**m["params"]), m["symmetric"], m["diagnostics"])
 
 

@@ -124,6 +124,11 @@ def accuracy_by_rank(s: SparkSession, d: str, name: str = "user_succession", ran
     return s.createDataFrame(rows, "graph string, r int, c double, avg_diff double")
 
 
+def accuracy_layout(rows: DataFrame) -> DataFrame:
+    """The accuracy rows laid out as published: a row a graph, a column a rank."""
+    return rows.groupBy("graph").pivot("r").agg(F.first("avg_diff"))
+
+
 def damping(s: SparkSession, d: str) -> DataFrame:
     """Accuracy and the damped radius for both customary values of c."""
     t = Transitions.of(graph(s, d, "user_succession"))

@@ -158,3 +158,20 @@ def test_plans(spark, t):
     p = plan(spmm(t, start_block(t.nodes, 4, 1))).split("== Physical Plan ==")[1]
     assert "CartesianProduct" not in p and "BroadcastNestedLoopJoin" not in p
     assert "WindowGroupLimit" in plan(subspace.top_k(idx, [1], 3))
+
+
+def test_hashed_top_k(t):
+    from meetwalk.methods.approximate import approx_top_k, recall
+
+    idx = subspace.build_index(None, WalkParams(r=20), "driver", symmetric=True, t=t)
+    q = [1, 2, 3, 4]
+    assert recall(idx, q, 10, bits=2, tables=16) >= 0.9
+    exact = {(r["query"], r["node"]): r["score"] for r in subspace.multi_source(idx, q).collect()}
+    assert all(abs(exact[r["query"], r["node"]] - r["score"]) < 1e-12 for r in approx_top_k(idx, q, 5).collect())
+    with pytest.raises(ValueError):
+        approx_top_k(subspace.build_index(None, WalkParams(r=2), "driver", t=t), q)
+
+
+def test_published_layout(spark):
+    rows = spark.createDataFrame([("g", 5, 0.2), ("g", 10, 0.1)], "graph string, r int, avg_diff double")
+    assert experiments.accuracy_layout(rows).columns == ["graph", "5", "10"]
