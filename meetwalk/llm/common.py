@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -33,13 +32,6 @@ def durable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def release(df: DataFrame) -> None:
-    """Lets Spark delete the shuffle files of steps whose results are written out: it does so once
-    the driver's garbage collector has found their plans, which on a quiet driver may be never."""
-    gc.collect()
-    df.sparkSession.sparkContext._jvm.System.gc()
-
-
 def short_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
     """df, of whole texts, for a Python function: lowers this session's number of rows that go to
     Python at once, if it is larger, so that a task holds a thousand texts and not ten thousand."""
