@@ -115,6 +115,8 @@ def _scorer(idx: SubspaceIndex, ids: np.ndarray, right: np.ndarray):
         nodes = batch.column(batch.schema.get_field_index("node")).to_numpy()
         rows = batch.column(batch.schema.get_field_index(left)).flatten().to_numpy(zero_copy_only=False).reshape(len(nodes), -1)
         s = rows @ mult
+        if not len(ids):
+            return nodes, s
         at = np.searchsorted(ids, nodes)
         hit = np.flatnonzero((at < len(ids)) & (ids[np.minimum(at, len(ids) - 1)] == nodes))
         s[hit, at[hit]] += 1.0
