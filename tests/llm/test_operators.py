@@ -359,6 +359,28 @@ def test_planted_passages(spark):
     assert all(50 <= r["n_words"] <= 76 for r in got)
 
 
+def test_segments_that_are_not_alike_as_a_whole():
+    """An insertion on either side must not hide the equal passages around it."""
+    draw = np.random.default_rng(1)
+    fresh = lambda n: draw.integers(-(1 << 31), 1 << 31, n).astype(np.int32)
+    one, two, between = fresh(96), fresh(96), fresh(60)
+    joined, apart = np.concatenate((one, two)), np.concatenate((one, between, two))
+    assert substring_dedup.matched_segments(joined, apart, 46, 0.8) == [(0, 96, 0, 96, 1.0), (96, 192, 156, 252, 1.0)]
+    assert substring_dedup.matched_segments(apart, joined, 46, 0.8) == [(0, 96, 0, 96, 1.0), (156, 252, 96, 192, 1.0)]
+    assert [p[:2] for p in substring_dedup.matched_segments(np.concatenate((two, one)), apart, 46, 0.8)] == [(0, 96), (96, 192)]
+
+
+def test_exact_passages_by_brute_force():
+    draw = np.random.default_rng(2)
+    for _ in range(200):
+        a, b = (draw.integers(0, 3, draw.integers(1, 40)).astype(np.int32) for _ in range(2))
+        got = substring_dedup.exact_passages(a, b, 4)
+        assert all(a[s:e].tolist() == b[u:v].tolist() and e - s >= 4 for s, e, u, v in got)
+        grams = {tuple(b[j : j + 4]) for j in range(len(b) - 3)}
+        want = {i + k for i in range(len(a) - 3) if tuple(a[i : i + 4]) in grams for k in range(4)}
+        assert {i for s, e, _, _ in got for i in range(s, e)} == want
+
+
 def test_passages_odd_rows(spark):
     assert substring_dedup.near_duplicate_passages(odd(spark)).count() == 0
     assert substring_dedup.near_duplicate_passages(empty(spark)).count() == 0
