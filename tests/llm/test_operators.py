@@ -370,6 +370,22 @@ def test_segments_that_are_not_alike_as_a_whole():
     assert [p[:2] for p in substring_dedup.matched_segments(np.concatenate((two, one)), apart, 46, 0.8)] == [(0, 96), (96, 192)]
 
 
+def test_paragraphs_in_another_order(spark):
+    """Two passages that lie side by side in one document, and far apart the other way round in another."""
+    draw = random.Random(11)
+    words = lambda n: [f"w{draw.randrange(10**9)}" for _ in range(n)]
+    rows, n = [], 20
+    for k in range(n):
+        p, q = words(100), words(100)
+        rows += [(2 * k, " ".join(q + words(1000) + p)), (2 * k + 1, " ".join(words(30) + p + q + words(30)))]
+    found = {d: set() for d in range(2 * n)}
+    for r in substring_dedup.near_duplicate_passages(frame(spark, rows)).collect():
+        found[r["doc_id"]].update(range(r["start_word"], r["start_word"] + r["n_words"]))
+        assert r["match_doc_id"] == r["doc_id"] ^ 1
+    whole = sum(found[2 * k + 1] >= set(range(s, s + 100)) for k in range(n) for s in (30, 130))
+    assert whole == 2 * n, whole
+
+
 def test_exact_passages_by_brute_force():
     draw = np.random.default_rng(2)
     for _ in range(200):
