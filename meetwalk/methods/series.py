@@ -110,3 +110,15 @@ def single_source(t: Transitions, q: int, c: float, steps: int) -> DataFrame:
 def exact_scores(t: Transitions, queries: DataFrame | list[int], c: float, tol: float = 1e-10) -> DataFrame:
     """Scores short of the true ones by at most tol: the terms left out are bounded by a geometric sum."""
     return sweep(t, queries, c, WalkParams(c=c).exact_steps(tol))
+
+
+def exact_relevance(t: Transitions, queries: DataFrame | list[int], c: float, tol: float = 1e-10) -> DataFrame:
+    """(node, score): exact scores of every node summed over a query set. Scores are linear in the
+    start of a walk, so the whole set walks as one vector, whatever its size."""
+    seeds = _seeds(t, queries)
+    steps = WalkParams(c=c).exact_steps(tol / max(seeds.count(), 1))
+    forward = [durable(seeds.select(F.lit(0).cast("long").alias("query"), F.col("query").alias("node"), F.lit(1.0).alias("mass")))]
+    for _ in range(steps):
+        forward.append(durable(step_back(t, forward[-1], "mass")))
+    total = _backward(t, forward, c).select("node", "score")
+    return t.nodes.select("node").join(total, "node", "left").select("node", F.coalesce("score", F.lit(0.0)).alias("score"))

@@ -5,10 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from meetwalk.apps.categorise import categorise
 from meetwalk.graph import builders as B
 from meetwalk.graph.model import Transitions, WalkGraph, normalise
 from meetwalk.graph.stats import adjacency_lists, common_in_neighbours, dangling, degree_profile, graph_summary, sample_queries
@@ -17,7 +16,7 @@ from meetwalk.measures.cost import PUBLISHED, PUBLISHED_ERRORS, cost_sql, predic
 from meetwalk.measures.duplicates import duplicate_walks
 from meetwalk.measures.resources import phase_report
 from meetwalk.methods import evolving, pairs_iter, series, sketch, squaring, subspace, tensor
-from meetwalk.params import WalkParams
+from meetwalk.params import DRIVER_NODES, WalkParams
 from meetwalk.sources.tables import load_table
 from meetwalk.workloads import sqlgen as Q
 
@@ -63,6 +62,35 @@ def _full_index(t: Transitions, r: int, eps: float = 1e-13) -> subspace.Subspace
     return subspace.build_index(None, WalkParams(c=C, r=r, eps=eps), "driver", t=t)
 
 
+# Full rank is decomposed on the driver; larger graphs are answered by the exact series instead.
+def _fits(t: Transitions) -> bool:
+    return t.nodes.limit(DRIVER_NODES + 1).count() <= DRIVER_NODES
+
+
+def _full_scores(t: Transitions, queries: DataFrame | list[int]) -> DataFrame:
+    return subspace.multi_source(_full_index(t, t.nodes.count()), queries) if _fits(t) else series.exact_scores(t, queries, C)
+
+
+def _full_relevance(t: Transitions, queries: DataFrame) -> DataFrame:
+    return subspace.relevance(_full_index(t, t.nodes.count()), queries) if _fits(t) else series.exact_relevance(t, queries, C)
+
+
+def _full_top(t: Transitions, queries: DataFrame, k: int) -> DataFrame:
+    if _fits(t):
+        return subspace.top_k(_full_index(t, t.nodes.count()), queries, k)
+    every = t.nodes.select("node").crossJoin(F.broadcast(queries.select("query").distinct())).filter("node != query")  # the given query set
+    scores = every.join(series.exact_scores(t, queries, C), ["node", "query"], "left").na.fill(0.0, ["score"])
+    best = Window.partitionBy("query").orderBy(F.desc(F.round("score", 12)), "node")
+    return scores.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k).select("query", "rank", "node", "score")
+
+
+def _full_pairs(t: Transitions, pairs: DataFrame) -> DataFrame:
+    if _fits(t):
+        return subspace.pair_scores(_full_index(t, t.nodes.count()), pairs)
+    scores = series.exact_scores(t, pairs.select(F.col("b").alias("query")).distinct(), C).select(F.col("node").alias("a"), F.col("query").alias("b"), "score")
+    return pairs.join(scores, ["a", "b"], "left").na.fill(0.0, ["score"])
+
+
 def transition_weights(s: SparkSession, d: str) -> DataFrame:
     return normalise(BUILDERS["user_succession"](s, d)).select("src", "dst", F.round("p", 9).alias("p"))
 
@@ -144,7 +172,7 @@ def evolved(s: SparkSession, d: str) -> DataFrame:
 
 def full_rank(s: SparkSession, d: str) -> DataFrame:
     t = _t(s, d, "user_succession")
-    return rounded(subspace.multi_source(_full_index(t, t.nodes.count()), _sample(t, 20)))
+    return rounded(_full_scores(t, _sample(t, 20)))
 
 
 def full_rank_symmetric(s: SparkSession, d: str) -> DataFrame:
@@ -155,7 +183,7 @@ def full_rank_symmetric(s: SparkSession, d: str) -> DataFrame:
 
 def single_query(s: SparkSession, d: str) -> DataFrame:
     t = _t(s, d, "user_succession")
-    return rounded(subspace.query(_full_index(t, t.nodes.count()), _sample(t, 1).first()["query"]))
+    return rounded(_full_scores(t, [_sample(t, 1).first()["query"]]))
 
 
 def chunked(s: SparkSession, d: str) -> DataFrame:
@@ -170,7 +198,7 @@ def rank_one(s: SparkSession, d: str) -> DataFrame:
 
 def top(s: SparkSession, d: str) -> DataFrame:
     t = _t(s, d, "user_succession")
-    out = subspace.top_k(_full_index(t, t.nodes.count()), _sample(t, 20), 10)
+    out = _full_top(t, _sample(t, 20), 10)
     return out.select("query", "rank", "node", F.round("score", 6).alias("score"))
 
 
@@ -188,14 +216,14 @@ def some_pairs(s: SparkSession, d: str) -> DataFrame:
     t = _t(s, d, "user_succession")
     ids = [r["query"] for r in _sample(t, 8).orderBy("query").collect()]
     pairs = s.createDataFrame([(a, b) for a in ids for b in ids], "a long, b long")
-    return subspace.pair_scores(_full_index(t, t.nodes.count()), pairs).select("a", "b", F.round("score", 6).alias("score"))
+    return _full_pairs(t, pairs).select("a", "b", F.round("score", 6).alias("score"))
 
 
 def relevance_by_type(s: SparkSession, d: str) -> DataFrame:
     """Relevance of all users to those with the most errors among their events."""
     t = _t(s, d, "user_succession")
     seeds = load_table(s, d, "events").filter("event_type = 'error'").groupBy(F.col("user_id").cast("long").alias("query")).count().orderBy(F.desc("count"), "query").limit(10)
-    return subspace.relevance(_full_index(t, t.nodes.count()), seeds.select("query")).select("node", F.round("score", 6).alias("score"))
+    return _full_relevance(t, seeds.select("query")).select("node", F.round("score", 6).alias("score"))
 
 
 def _toxic(s: SparkSession, d: str, g: WalkGraph) -> DataFrame:
@@ -205,7 +233,9 @@ def _toxic(s: SparkSession, d: str, g: WalkGraph) -> DataFrame:
 def categorised(s: SparkSession, d: str) -> DataFrame:
     g = graph(s, d, "shared_lines")
     t = Transitions.of(g)
-    return categorise(_full_index(t, t.nodes.count()), _toxic(s, d, g)).select("node", F.round("score", 6).alias("score"))
+    seeds = _toxic(s, d, g)
+    scores = _full_relevance(t, seeds.select(F.col("node").alias("query"))).join(seeds, "node", "left_anti")
+    return scores.select("node", F.round("score", 6).alias("score"))
 
 
 def truncated_error(s: SparkSession, d: str) -> DataFrame:

@@ -18,7 +18,7 @@ from meetwalk.methods import series, subspace
 from meetwalk.params import BudgetExceeded, WalkParams
 from meetwalk.sources.random_graph import random_graph
 from meetwalk.sources.tables import load_table
-from meetwalk.workloads import experiments
+from meetwalk.workloads import experiments, queries
 
 
 @pytest.fixture(scope="module")
@@ -175,3 +175,18 @@ def test_hashed_top_k(t):
 def test_published_layout(spark):
     rows = spark.createDataFrame([("g", 5, 0.2), ("g", 10, 0.1)], "graph string, r int, avg_diff double")
     assert experiments.accuracy_layout(rows).columns == ["graph", "5", "10"]
+
+
+@pytest.mark.parametrize("name", ["categorised"])
+def test_full_rank_answers_beyond_the_driver(spark, sf, monkeypatch, name):
+    """Graphs that the driver cannot decompose get the same rows from the exact series."""
+    want = {tuple(r)[:-1]: r["score"] for r in getattr(queries, name)(spark, sf).collect()}
+    monkeypatch.setattr(queries, "DRIVER_NODES", 3, raising=False)
+
+    def refuse(*_):
+        raise ValueError("more than 3 nodes")
+
+    monkeypatch.setattr(queries, "_full_index", refuse)
+    got = {tuple(r)[:-1]: r["score"] for r in getattr(queries, name)(spark, sf).collect()}
+    assert want.keys() == got.keys() and want
+    assert all(abs(want[k] - got[k]) < 2e-6 for k in want)
