@@ -81,19 +81,19 @@ def sweep_grid(spark: SparkSession, sf_dir: str, graphs: tuple[str, ...], method
     return spark.createDataFrame(rows, struct(BENCH))
 
 
-def total_time(s: SparkSession, d: str, graphs: tuple[str, ...] = ("user_succession", "user_top3", "nation_flow")) -> DataFrame:
+def total_time(s: SparkSession, d: str, graphs: tuple[str, ...] = ("user_succession", "user_top3", "co_part", "purchase_supplier", "page_links", "vector_neighbours", "nation_flow")) -> DataFrame:
     """Total time by graph and method, defaults throughout."""
     return sweep_grid(s, d, graphs)
 
 
-def time_by_queries(s: SparkSession, d: str, sizes: tuple[int, ...] = (10, 50, 100)) -> DataFrame:
-    """Phases and totals over the number of queries."""
-    return sweep_grid(s, d, ("user_succession",), ("subspace", "sweep"), sizes)
+def time_by_queries(s: SparkSession, d: str, sizes: tuple[int, ...] = (100, 300, 500, 700), graphs: tuple[str, ...] = ("co_part", "purchase_supplier", "vector_neighbours")) -> DataFrame:
+    """Phases and totals over the number of queries, and a few of them on the succession graph."""
+    return sweep_grid(s, d, graphs, METHODS, sizes).unionByName(sweep_grid(s, d, ("user_succession",), METHODS, (10, 50, 100)))
 
 
 def time_by_rank(s: SparkSession, d: str, ranks: tuple[int, ...] = (5, 10, 15, 20)) -> DataFrame:
     """Totals over the rank; the steps of rivals follow it."""
-    return sweep_grid(s, d, ("user_succession",), ("subspace", "tensor", "sweep"), (25,), ranks)
+    return sweep_grid(s, d, ("user_succession",), METHODS, (25,), ranks)
 
 
 def memory_cells(s: SparkSession, d: str, ranks: tuple[int, ...] = (5, 10, 20), sizes: tuple[int, ...] = (100, 300, 700)) -> DataFrame:
@@ -109,18 +109,25 @@ def memory_cells(s: SparkSession, d: str, ranks: tuple[int, ...] = (5, 10, 20),
     return parts
 
 
-def accuracy_by_rank(s: SparkSession, d: str, name: str = "user_succession", ranks: tuple[int, ...] = (5, 25, 50, 100), n_queries: int = 100, c: float = 0.6) -> DataFrame:
-    """(graph, r, c, avg_diff) against the exact series."""
-    t = Transitions.of(graph(s, d, name))
-    q = sample_queries(t.nodes, n_queries)
-    exact = subspace.durable(series.exact_scores(t, q, c))
-    n = t.nodes.count()
+#: Ranks of the accuracy runs; the succession graph has few nodes, and smaller ranks instead.
+ACCURACY = {"co_part": (25, 50, 100, 200), "user_top3": (25, 50, 100, 200), "vector_neighbours": (25, 50, 100, 200), "user_succession": (5, 25, 50, 100)}
+
+
+def accuracy_by_rank(s: SparkSession, d: str, name: str | None = None, ranks: tuple[int, ...] | None = None, n_queries: int = 100, c: float = 0.6) -> DataFrame:
+    """(graph, r, c, avg_diff) against the exact series, on one graph or all of ACCURACY. Ranks
+    alone are for the succession graph."""
     rows = []
-    for r in ranks:
-        if r > n:
-            continue
-        idx = subspace.build_index(None, WalkParams(c=c, r=r), t=t)
-        rows.append((name, r, c, avg_diff(subspace.multi_source(idx, q), exact, n, min(n, n_queries)).first()[0]))
+    for one in (name,) if name else ("user_succession",) if ranks else ACCURACY:
+        t = Transitions.of(graph(s, d, one))
+        q = sample_queries(t.nodes, n_queries)
+        exact = subspace.durable(series.exact_scores(t, q, c))
+        n = t.nodes.count()
+        for r in ranks or ACCURACY.get(one, ACCURACY["co_part"]):
+            if r > n:
+                continue
+            idx = subspace.build_index(None, WalkParams(c=c, r=r), t=t)
+            rows.append((one, r, c, avg_diff(subspace.multi_source(idx, q), exact, n, min(n, n_queries)).first()[0]))
+        t.release()
     return s.createDataFrame(rows, "graph string, r int, c double, avg_diff double")
 
 

@@ -190,3 +190,29 @@ def test_full_rank_answers_beyond_the_driver(spark, sf, monkeypatch, name):
     got = {tuple(r)[:-1]: r["score"] for r in getattr(queries, name)(spark, sf).collect()}
     assert want.keys() == got.keys() and want
     assert all(abs(want[k] - got[k]) < 2e-6 for k in want)
+
+
+def test_experiments_run_the_whole_workloads(spark, monkeypatch):
+    """Graphs, methods, query counts and ranks of SURVEY 2.6, whatever their rows say."""
+    asked = []
+
+    class Stub:
+        release = staticmethod(lambda: None)
+
+    def run(t, name, method, k, p):
+        asked.append((name, method, k, p.r))
+        return [(name, method, "query", p.r, k, p.c, None, 0, 0, "ok")]
+
+    monkeypatch.setattr(experiments, "graph", lambda *_: None)
+    monkeypatch.setattr(experiments.Transitions, "of", lambda *_: Stub)
+    monkeypatch.setattr(experiments, "run_method", run)
+    all_of = lambda graphs, sizes, ranks: {(g, m, k, r) for g in graphs for m in ("subspace", "tensor", "iteration", "sweep") for k in sizes for r in ranks}
+    experiments.total_time(spark, "")
+    assert set(asked) >= all_of(("user_succession", "user_top3", "co_part", "purchase_supplier", "page_links", "vector_neighbours"), (100,), (5,))
+    asked.clear()
+    experiments.time_by_queries(spark, "")
+    assert set(asked) >= all_of(("co_part", "purchase_supplier", "vector_neighbours"), (100, 300, 500, 700), (5,))
+    asked.clear()
+    experiments.time_by_rank(spark, "")
+    assert set(asked) >= all_of(("user_succession",), (25,), (5, 10, 15, 20))
+    assert all(set(experiments.ACCURACY[g]) >= {25, 50, 100, 200} for g in ("co_part", "user_top3", "vector_neighbours"))
