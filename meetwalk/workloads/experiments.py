@@ -44,10 +44,10 @@ def run_method(t: Transitions, name: str, method: str, n_queries: int, p: WalkPa
         return [row("build", build, n * p.r), row("query", ask, n * p.r + n * k)]
     if method == "tensor":
         def build_tensor():
-            f = tensor.factors(t, p.r, 200)
+            f = tensor.factors(t, p.r, n)
             return f, tensor.tensor_precompute(f, p.c, RIVAL_CELLS)
 
-        if n > 200:
+        if n * n * p.r * p.r > RIVAL_CELLS:
             return [(name, method, "build", p.r, k, p.c, None, n * n * p.r * p.r, n * n * p.r * p.r * 8, "over_budget")]
         pre, build = timed(build_tensor)
         if pre is None:

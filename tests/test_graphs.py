@@ -216,3 +216,10 @@ def test_experiments_run_the_whole_workloads(spark, monkeypatch):
     experiments.time_by_rank(spark, "")
     assert set(asked) >= all_of(("user_succession",), (25,), (5, 10, 15, 20))
     assert all(set(experiments.ACCURACY[g]) >= {25, 50, 100, 200} for g in ("co_part", "user_top3", "vector_neighbours"))
+
+
+def test_tensor_rival_runs_as_far_as_its_cells_go(spark):
+    ring = spark.range(250).select(F.col("id").alias("src"), F.pmod(F.col("id") + 1, F.lit(250)).alias("dst"), F.lit(1.0).alias("weight"))
+    t = Transitions.of(WalkGraph.of(ring).durable())
+    assert [r[-1] for r in experiments.run_method(t, "ring", "tensor", 5, WalkParams(r=5))] == ["ok", "ok"]
+    assert [r[-1] for r in experiments.run_method(t, "ring", "tensor", 5, WalkParams(r=20))] == ["over_budget"]
