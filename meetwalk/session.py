@@ -18,11 +18,21 @@ def session(master: str | None = None, shuffle_partitions: int | None = None) ->
     return b.getOrCreate()
 
 
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The folder that the driver and all executors share: the cluster's own (spark.checkpoint.dir).
+    Where it is unset, a temporary one is made on a local master, as in tests, where all run on one
+    machine; on a cluster that is refused, for a machine's own folder would be lost with it."""
+    sc = spark.sparkContext
+    if sc.getCheckpointDir() is None:
+        folder = sc.getConf().get("spark.checkpoint.dir")
+        if folder is None and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
+    return sc.getCheckpointDir()
+
+
 def durable(df: DataFrame) -> DataFrame:
     """df written to the shared checkpoint folder, with its lineage cut: a lost executor costs no
-    more than the tasks it was running. The cluster's folder is used; only where there is none, as
-    in tests, a temporary one is made."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
+    more than the tasks it was running, and a second use reads what was written."""
+    checkpoint_folder(df.sparkSession)
     return df.checkpoint(eager=True)
