@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -11,6 +10,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from meetwalk.session import checkpoint_folder, durable  # noqa: F401
+
 #: ASCII white space: space and U+0009 to U+000D.
 SPACE = r"[\x20\x09-\x0D]"
 SPACE_CHARS = " \t\n\x0b\x0c\r"
@@ -22,16 +23,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """Writes the rows to the shared checkpoint folder and cuts the lineage there, so that
-    neither a lost executor nor a second use computes them again. The folder is the cluster's
-    own (spark.checkpoint.dir); only where none is set, as in tests, a temporary one is made."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
-    return df.checkpoint(eager=True)
-
-
 def short_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
     """df, of whole texts, for a Python function: lowers this session's number of rows that go to
     Python at once, if it is larger, so that a task holds a thousand texts and not ten thousand."""
@@ -41,6 +32,12 @@ def short_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
     return df
 
 
+def packed(docs: DataFrame, *needed: str) -> DataFrame:
+    """docs as one struct, column row, beside copies of the columns that an operator needs: names
+    that it uses inside then cannot clash with any other column. select("row.*") gives docs back."""
+    return docs.select(F.struct("*").alias("row"), *[docs[c].alias(c) for c in needed])
+
+
 def text_of(docs: DataFrame, column: str = "text") -> Column:
     return F.coalesce(docs[column], F.lit(""))
 
@@ -64,10 +61,7 @@ def bounded_hint(df: DataFrame, n_rows: int) -> DataFrame:
 
 def shared_folder(spark: SparkSession, name: str) -> str:
     """A new folder name beside the checkpoints, where every executor and the driver can write."""
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
-    return f"{sc.getCheckpointDir()}/{name}-{uuid.uuid4().hex}"
+    return f"{checkpoint_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 def by_group(df: DataFrame, key: str, of: Callable[[list[pa.Array]], tuple | None], schema: str) -> DataFrame:

@@ -2,18 +2,18 @@
 
 Texts are equal when identical after each run of ASCII white space became one space. Digests that
 a Misra-Gries summary finds frequent are counted exactly, and the few that prove to be frequent
-are resolved on the map side against a broadcast table; all others take an ordinary shuffle, whose
-groups are then bounded. DataFrame functions only.
+are resolved on the map side against a broadcast table; all others take an ordinary shuffle, by
+aggregates that combine before it and a join that Spark can split. DataFrame functions only.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import SPACE, bounded_hint, durable, table, text_of
+from meetwalk.llm.common import SPACE, bounded_hint, durable, packed, table, text_of
 
 #: Digests are dealt to this many summaries by their first byte, so that no single task merges them all.
 SUMMARIES = 256
@@ -70,10 +70,11 @@ def exact_duplicates(docs: DataFrame) -> DataFrame:
     found = split(docs)
     heavy = F.broadcast(found.heavy)  # at most SUMMARIES * WINNERS rows
     in_heavy = found.rows.join(heavy, "digest")
-    by_digest = Window.partitionBy("digest")
     rest = found.rows.join(F.broadcast(found.heavy.select("digest")), "digest", "left_anti")
-    rest = rest.withColumn("win", F.min(_order()).over(by_digest)).withColumn("group_size", F.count("*").over(by_digest))
-    return in_heavy.unionByName(rest).select(
+    # Written out, so that the join deals both sides anew and a digest with many rows can be split.
+    groups = durable(rest.groupBy("digest").agg(F.min(_order()).alias("win"), F.count("*").alias("group_size")).filter("group_size > 1"))
+    rest = rest.join(groups, "digest", "left").withColumn("win", F.coalesce("win", _order())).withColumn("group_size", F.coalesce("group_size", F.lit(1).cast("long")))
+    return in_heavy.unionByName(rest.select(in_heavy.columns)).select(
         "doc_id",
         F.col("win.doc_id").alias("keep_id"),
         "group_size",
@@ -83,19 +84,19 @@ def exact_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
-    """docs without the copies; same columns. Rows that repeat both doc_id and text count as
-    copies. Texts are held against the dropped ids, which are broadcast if a count shows that they
-    are few; else both are shuffled."""
+    """docs without the copies; all columns as they were. Rows that repeat both doc_id and text
+    count as copies: one of them stays. Texts are held against the dropped ids, which are broadcast
+    if a count shows that they are few; else both are shuffled."""
     marks = durable(exact_duplicates(docs))
     gone = marks.filter(~F.col("kept"))
-    same_id = gone.filter(F.col("doc_id").eqNullSafe(F.col("keep_id")))
-    others = gone.filter(~F.col("doc_id").eqNullSafe(F.col("keep_id"))).select(F.col("doc_id").alias("_gone"), F.unhex("text_sha256").alias("_of"))
-    others = durable(others.distinct())
-    keyed = docs.withColumn("_digest", F.unhex(F.sha2(normalised(docs), 256)))
-    kept = keyed.join(bounded_hint(others, others.count()), keyed["doc_id"].eqNullSafe(F.col("_gone")) & (keyed["_digest"] == F.col("_of")), "left_anti")
-    if not same_id.isEmpty():
-        kept = kept.dropDuplicates(["doc_id", "_digest"])
-    return kept.drop("_digest")
+    own = F.col("doc_id").eqNullSafe(F.col("keep_id"))
+    others = durable(gone.filter(~own).select(F.col("doc_id").alias("_gone"), F.unhex("text_sha256").alias("_of")).distinct())
+    keyed = packed(docs, "doc_id", "text")
+    keyed = keyed.select("row", "doc_id", F.unhex(F.sha2(normalised(keyed), 256)).alias("digest"))
+    kept = keyed.join(bounded_hint(others, others.count()), F.col("doc_id").eqNullSafe(F.col("_gone")) & (F.col("digest") == F.col("_of")), "left_anti")
+    if not gone.filter(own).isEmpty():
+        kept = kept.dropDuplicates(["doc_id", "digest"])
+    return kept.select("row.*")
 
 
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

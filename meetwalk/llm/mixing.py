@@ -1,8 +1,9 @@
 """Mixing sources to target weights by a multivariate-hypergeometric splitting tree.
 
 Documents of a source fall into blocks by hash, and a permutation orders the blocks. A target is
-met by whole passes over a source's blocks, then by blocks of one more pass up to the last block,
-of which the documents that fit are taken. The drawn blocks of all sources are dealt to output
+met by whole passes over a source's blocks, then by blocks of one more pass up to the block that
+does not fit whole: of it and of the blocks behind it documents are taken until the target is met
+as nearly as they allow. The drawn blocks of all sources are dealt to output
 shards by a tree: a node splits its shards in halves, and a multivariate-hypergeometric draw says
 how many of each source's blocks go left, so every shard gets a fair random part, no block is
 drawn twice in a pass, and quotas add up exactly. Each shard finds its own quotas by walking down
@@ -21,14 +22,14 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import SPACE, bounded_hint, durable, table
+from meetwalk.llm.common import SPACE, bounded_hint, durable, packed, table
 
-#: Documents in a block on average.
+#: Documents in a block on average; more once there would be over MAX_DRAWS blocks to draw.
 BLOCK_DOCS = 64
-#: Drawn blocks in an output shard on average.
-SHARD_BLOCKS = 256
-#: Sources are a setting of the mix, and their totals are held by the driver.
-MAX_SOURCES = 20_000
+MAX_DRAWS = 400_000_000
+#: Drawn blocks in an output shard on average; more once there would be over MAX_SHARDS shards.
+SHARD_BLOCKS = 64
+MAX_SHARDS = 100_000
 WEIGHTS = (5, 2, 1)
 MAX_REPEATS = 3
 #: Blocks whose words are summed together before the sums are added up along a source.
@@ -42,20 +43,18 @@ def word_count(text: Column) -> Column:
 def targets(sizes: list[int], weights: list[float], max_repeats: int = MAX_REPEATS) -> list[float]:
     """Shares of sum(sizes) by weight, none above max_repeats times its size; what a source cannot
     take is shared by weight among the rest until all fit."""
-    out, left = [0.0] * len(sizes), float(sum(sizes))
-    active = list(range(len(sizes)))
-    while active:
-        scale = left / sum(weights[i] for i in active)
-        over = [i for i in active if scale * weights[i] > max_repeats * sizes[i]]
-        if not over:
-            for i in active:
-                out[i] = scale * weights[i]
+    size, weight = np.array(sizes, np.float64), np.array(weights, np.float64)
+    out, active, left = np.zeros(len(size)), np.ones(len(size), bool), float(size.sum())
+    while active.any():
+        share = left / weight[active].sum() * weight
+        over = active & (share > max_repeats * size)
+        if not over.any():
+            out[active] = share[active]
             break
-        for i in over:
-            out[i] = float(max_repeats * sizes[i])
-            left -= out[i]
-        active = [i for i in active if i not in set(over)]
-    return out
+        out[over] = max_repeats * size[over]
+        left -= float(out[over].sum())
+        active &= ~over
+    return out.tolist()
 
 
 @dataclass
@@ -73,16 +72,15 @@ class Source:
 
 
 def plan_sources(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int = 42) -> list[Source]:
-    """Sources in code-point order, null last, with their targets and block permutations.
-    docs has source and size."""
-    rows = docs.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("size")).limit(MAX_SOURCES + 1).collect()
-    if len(rows) > MAX_SOURCES:
-        raise ValueError(f"more than {MAX_SOURCES} sources")
+    """Sources in code-point order, null last, with their targets and block permutations. The
+    driver holds a row a source, whatever their documents. docs has source and size."""
+    rows = docs.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("size")).collect()
     rows.sort(key=lambda r: (r["source"] is None, r["source"] or ""))
     aims = targets([r["size"] for r in rows], [weights[i % len(weights)] for i in range(len(rows))])
+    block_docs = max(BLOCK_DOCS, math.ceil(MAX_REPEATS * sum(r["n"] for r in rows) / MAX_DRAWS))
     out = []
     for i, (r, aim) in enumerate(zip(rows, aims, strict=True)):
-        n = max(1, math.ceil(r["n"] / BLOCK_DOCS))
+        n = max(1, math.ceil(r["n"] / block_docs))
         rng = np.random.default_rng([seed, i])
         step = next(s for s in (int(rng.integers(1, n + 1)) for _ in iter(int, 1)) if math.gcd(s, n) == 1)
         passes = min(MAX_REPEATS, int(aim // r["size"])) if r["size"] else 0
@@ -97,7 +95,7 @@ def _place(rows: DataFrame, sources: list[Source]) -> DataFrame:
         [(s.name, s.number, s.n_blocks, s.step, s.offset, s.size, s.target) for s in sources],
         "_source string, _n int, _blocks long, _step long, _offset long, source_size long, target double",
     )
-    placed = rows.join(F.broadcast(plan), rows["source"].eqNullSafe(plan["_source"]))  # at most MAX_SOURCES rows
+    placed = rows.join(bounded_hint(plan, len(sources)), rows["source"].eqNullSafe(plan["_source"]))
     at = F.expr("pmod(pmod(_h, _blocks) * _step + _offset, _blocks)")
     return placed.withColumn("_at", at).drop("_source", "_blocks", "_step", "_offset")
 
@@ -131,29 +129,47 @@ def leaf_quotas(shard: int, shards: int, quotas: np.ndarray, seed: int) -> tuple
 @dataclass
 class Mix:
     """draws: a row for each wholly drawn block and pass (_n, _at, pass, shard). picks: the rows
-    that were taken of each source's last, partly taken block (_n, _at, _h, shard)."""
+    that were taken of the blocks where a source's target falls (_n, _at, _h, shard)."""
 
     draws: DataFrame
     n_draws: int
     picks: DataFrame
+    n_picks: int
     shards: int
     sources: list[Source]
 
 
+def pick(members: pd.DataFrame) -> pd.DataFrame:
+    """Which rows of a source meet what is left of its target (room): block by block the largest
+    first, as long as they fit; at last one that does not fit, if the sum comes nearer with it."""
+    members = members.sort_values(["_at", "size", "_h"], ascending=[True, False, True])
+    left, took, other = int(members["room"].iloc[0]), [], []
+    for i, size in enumerate(members["size"].tolist()):
+        if size <= left and left:
+            took.append(i)
+            left -= size
+        elif left:
+            other.append((size, i))
+    over = min(((abs(size - left), i) for size, i in other if size), default=(left, -1))
+    if over[0] < left:
+        took.append(over[1])
+    return members.iloc[took][["_n", "_at", "_h", "shard"]]
+
+
 def plan_mix(rows: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int = 42) -> Mix:
     """rows: source, size and _h, a hash that names the row. Rows of equal _h are taken together."""
     spark = rows.sparkSession
     sources = plan_sources(rows, weights, seed)
     placed = _place(rows, sources).select("_n", "_at", "_h", "size")
-    plan = F.broadcast(spark.createDataFrame([(s.number, s.n_blocks, s.passes, s.rest) for s in sources], "_n int, _blocks long, passes int, rest long"))
-    blocks = _running(placed.groupBy("_n", "_at").agg(F.sum("size").alias("words"))).join(plan.hint("broadcast"), "_n")
+    plan = bounded_hint(spark.createDataFrame([(s.number, s.n_blocks, s.passes, s.rest) for s in sources], "_n int, _blocks long, passes int, rest long"), len(sources))
+    blocks = _running(placed.groupBy("_n", "_at").agg(F.sum("size").alias("words"))).join(plan, "_n")
     blocks = blocks.withColumn("whole", F.col("start") + F.col("words") <= F.col("rest"))
-    blocks = durable(blocks.withColumn("part", (F.col("start") < F.col("rest")) & ~F.col("whole")).select("_n", "_at", "start", "rest", "whole", "part"))
+    blocks = durable(blocks.withColumn("part", (F.col("start") < F.col("rest")) & ~F.col("whole")).select("_n", "_at", "start", "words", "rest", "whole", "part"))
 
     quotas = np.array([s.n_blocks * s.passes for s in sources] or [0], np.int64)
     for r in blocks.filter("whole or part").groupBy("_n").count().collect():
         quotas[r["_n"]] += r["count"]
-    shards = max(1, math.ceil(int(quotas.sum()) / SHARD_BLOCKS))
+    shards = min(MAX_SHARDS, max(1, math.ceil(int(quotas.sum()) / SHARD_BLOCKS)))
 
     def leaves(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -171,18 +187,16 @@ def plan_mix(rows: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int =
     last = dealt.filter("pass >= passes").join(_slots(blocks), ["_n", "_slot"]).select("_n", "_at", "pass", "shard", "part", "room")
     draws = durable(full.withColumn("part", F.lit(False)).withColumn("room", F.lit(0).cast("long")).unionByName(last))
 
-    # The partly taken block: its rows, largest first, as long as they fit.
-    partly = F.broadcast(draws.filter("part").select("_n", "_at", "room", "shard"))  # one block a source
-    members = placed.join(partly, ["_n", "_at"]).groupBy("_n", "_at", "room", "shard", "_h").agg(F.sum("size").alias("size"))
-    packed = members.groupBy("_n", "_at", "room", "shard").agg(F.sort_array(F.collect_list(F.struct("size", "_h")), asc=False).alias("m"))
-    fold = F.aggregate(
-        "m",
-        F.struct(F.col("room").alias("left"), F.expr("cast(array() as array<bigint>)").alias("took")),
-        lambda acc, x: F.when(x["size"] <= acc["left"], F.struct((acc["left"] - x["size"]).alias("left"), F.concat(acc["took"], F.array(x["_h"])).alias("took"))).otherwise(acc),
-    )
-    picks = durable(packed.select("_n", "_at", "shard", F.explode(fold["took"]).alias("_h")))
+    # Where a target falls: the block that does not fit whole, and as many words again behind it,
+    # which is more than the documents of that block can leave open.
+    ends = blocks.filter("part").select("_n", F.col("_at").alias("_from"), (F.col("start") + 2 * F.col("words")).alias("_until"))
+    shard_of = draws.filter("part").select("_n", "room", "shard")
+    near = blocks.join(bounded_hint(ends.join(bounded_hint(shard_of, len(sources)), "_n"), len(sources)), "_n")  # a row a source
+    near = durable(near.filter("_at >= _from and start < _until").select("_n", "_at", "room", "shard"))
+    members = placed.join(bounded_hint(near, near.count()), ["_n", "_at"]).groupBy("_n", "_at", "room", "shard", "_h").agg(F.sum("size").alias("size"))
+    picks = durable(members.groupBy("_n").applyInPandas(pick, "_n int, _at long, _h long, shard long"))
     whole = draws.filter("not part").select("_n", "_at", "pass", "shard")
-    return Mix(whole, whole.count(), picks, shards, sources)
+    return Mix(whole, whole.count(), picks, picks.count(), shards, sources)
 
 
 def _slots(blocks: DataFrame) -> DataFrame:
@@ -195,8 +209,8 @@ def _slots(blocks: DataFrame) -> DataFrame:
     return runs.join(base, ["_n", "_run"]).select("_n", "_at", "part", (F.col("rest") - F.col("start")).alias("room"), slot.alias("_slot"))
 
 
-def _named(docs: DataFrame, seed: int) -> DataFrame:
-    return docs.withColumn("_h", F.xxhash64("doc_id", "text", F.lit(seed)))
+def _name(docs: DataFrame, seed: int) -> Column:
+    return F.xxhash64(docs["doc_id"], docs["text"], F.lit(seed))
 
 
 def taken(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int = 42) -> DataFrame:
@@ -204,30 +218,38 @@ def taken(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int = 42)
 
     Sizes are word counts (null text: 0). taken is size times the number of draws, at most
     MAX_REPEATS times the size. Draws depend on doc_id and text alone, so reruns agree; rows that
-    repeat both are drawn together. An empty table gives an empty result."""
-    rows = durable(_named(docs, seed).select("doc_id", "source", "_h", word_count(F.col("text")).alias("size")))
+    repeat both (null ids too) are drawn together. A null source is a source of its own. Only whole
+    documents are taken: a source's sum misses its target by at most half its shortest document
+    that was not taken. An empty table gives an empty result; other columns are not read."""
+    rows = durable(docs.select(docs["doc_id"], docs["source"], _name(docs, seed).alias("_h"), word_count(docs["text"]).alias("size")))
     mix = plan_mix(rows, weights, seed)
     copies = mix.draws.groupBy("_n", "_at").count()
     out = _place(rows, mix.sources).join(bounded_hint(copies, mix.n_draws), ["_n", "_at"], "left")
     picked = mix.picks.select("_n", "_at", "_h", F.lit(1).alias("picked"))
-    out = out.join(F.broadcast(picked), ["_n", "_at", "_h"], "left")  # rows of one block a source
+    out = out.join(bounded_hint(picked, mix.n_picks), ["_n", "_at", "_h"], "left")
     times = F.coalesce("count", F.lit(0)) + F.coalesce("picked", F.lit(0))
     return out.select("doc_id", "size", "source_size", "target", (F.col("size") * times).cast("long").alias("taken"), times.cast("long").alias("copies"))
 
 
-def mixed(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int = 42) -> DataFrame:
-    """The mix itself: rows of docs, each as often as it was drawn, dealt to shards (column
-    mix_shard) and shuffled inside each; the same columns otherwise."""
-    rows = durable(_named(docs, seed).select("source", "_h", word_count(F.col("text")).alias("size")))
+def mixed(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, seed: int = 42, shard_column: str | None = "mix_shard") -> DataFrame:
+    """The mix itself: rows of docs with all their columns as they were, each as often as taken()
+    draws it, dealt to shards and shuffled inside each. The shard's number is one more column; None
+    leaves it out, and where docs has a column of that name, docs' own stays and it is left out.
+    Each partition holds whole shards, and a shard is a bounded number of documents."""
+    rows = durable(docs.select(docs["source"], _name(docs, seed).alias("_h"), word_count(docs["text"]).alias("size")))
     mix = plan_mix(rows, weights, seed)
     at = mix.draws.groupBy("_n", "_at").agg(F.collect_list(F.struct("pass", "shard")).alias("_draws"))  # at most MAX_REPEATS of them
-    out = _place(_named(docs, seed), mix.sources).join(bounded_hint(at, mix.n_draws), ["_n", "_at"], "left")
+    keyed = packed(docs, "doc_id", "text", "source")
+    keyed = keyed.select("row", "source", _name(keyed, seed).alias("_h"))
+    out = _place(keyed, mix.sources).join(bounded_hint(at, mix.n_draws), ["_n", "_at"], "left")
     picks = mix.picks.select("_n", "_at", "_h", F.array(F.struct(F.lit(MAX_REPEATS).alias("pass"), "shard")).alias("_picked"))
-    out = out.join(F.broadcast(picks), ["_n", "_at", "_h"], "left")  # rows of one block a source
+    out = out.join(bounded_hint(picks, mix.n_picks), ["_n", "_at", "_h"], "left")
     none = F.expr("cast(array() as array<struct<pass: int, shard: bigint>>)")
     out = out.withColumn("_draw", F.explode(F.concat(F.coalesce("_draws", none), F.coalesce("_picked", none))))
-    out = out.withColumn("mix_shard", F.col("_draw.shard")).withColumn("_order", F.xxhash64("_h", "_draw.pass", F.lit(seed + 1)))
-    return out.repartition("mix_shard").sortWithinPartitions("mix_shard", "_order").select(*docs.columns, "mix_shard")
+    out = out.select("row", F.col("_draw.shard").alias("shard"), F.xxhash64("_h", "_draw.pass", F.lit(seed + 1)).alias("_order"))
+    out = out.repartitionById(mix.shards, F.col("shard").cast("int")).sortWithinPartitions("shard", "_order")
+    known = {c.lower() for c in docs.columns}
+    return out.select("row.*", *([F.col("shard").alias(shard_column)] if shard_column and shard_column.lower() not in known else []))
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

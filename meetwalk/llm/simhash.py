@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.llm.common import bounded_hint, column_rows, durable, short_batches, table
+from meetwalk.llm.common import bounded_hint, column_rows, durable, packed, short_batches, table
 from meetwalk.llm.components import components
 
 BITS = 64
@@ -208,7 +208,7 @@ def drop_near_duplicates(docs: DataFrame, max_bits: int = MAX_BITS) -> DataFrame
     be told apart by id and stay; rows that repeat a doc_id go or stay together."""
     gone = near_duplicates(docs, max_bits).filter("doc_id != component_id").select(F.col("doc_id").alias("_gone")).distinct()
     gone = durable(gone)
-    return docs.join(bounded_hint(gone, gone.count()), docs["doc_id"] == F.col("_gone"), "left_anti")
+    return packed(docs, "doc_id").join(bounded_hint(gone, gone.count()), F.col("doc_id") == F.col("_gone"), "left_anti").select("row.*")
 
 
 def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
