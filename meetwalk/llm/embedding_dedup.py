@@ -1,7 +1,7 @@
 """Near-deduplication of embeddings by random-hyperplane sign hashing.
 
 Vectors with the same label and the same signs against the hyperplanes of some table share a
-bucket. Within a bucket exact cosines are computed, and links between buckets' members become
+bucket, which is a hash of all these; labels and widths are compared again inside it. Within a bucket exact cosines are computed, and links between buckets' members become
 connected components. Inside each component all cosines are then computed block by block, so that
 the links of a vector are counted in full even where no table had brought the two together.
 Equal vectors are one node throughout, so copies cost nothing.
@@ -13,6 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,12 +43,13 @@ def _nodes(rows: DataFrame) -> DataFrame:
 
 
 def _buckets(nodes: DataFrame, bits: int) -> DataFrame:
-    """(bucket, node): a row for each table, and for each flipped look-up."""
+    """(bucket, node): a row for each table, and for each flipped look-up. A bucket is a hash of
+    label, width, table and signs; what a clash of hashes brings together is told apart later."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False)
-            labels = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)
+            labels = batch.column(1).to_numpy(zero_copy_only=False)
             by_width: dict[int, list[int]] = {}
             vectors = batch.column(2).to_pylist()
             for i, v in enumerate(vectors):
@@ -59,11 +61,19 @@ def _buckets(nodes: DataFrame, bits: int) -> DataFrame:
                 code = ((side > 0) << np.arange(bits)).sum(axis=2)
                 near = np.argsort(np.abs(side), axis=2)[:, :, :FLIPS]
                 codes = np.concatenate([code[:, :, None], code[:, :, None] ^ (1 << near)], axis=2)
-                prefix = (labels[at] * TABLES)[:, None] + np.arange(TABLES)[None, :]
-                bucket = (prefix[:, :, None] << 24 | codes) * 4096 + min(width, 4095)
-                yield pa.RecordBatch.from_arrays([pa.array(bucket.ravel()), pa.array(np.repeat(ids[at], TABLES * (1 + FLIPS)))], ["bucket", "node"])
+                place = (np.arange(TABLES)[None, :, None] << 24 | codes).astype(np.uint64)
+                bucket = _mixed(place ^ _mixed(labels[at].view(np.uint64) ^ _mixed(np.uint64(width)))[:, None, None])
+                yield pa.RecordBatch.from_arrays([pa.array(bucket.ravel().view(np.int64)), pa.array(np.repeat(ids[at], TABLES * (1 + FLIPS)))], ["bucket", "node"])
 
-    return nodes.select("node", F.col("label").cast("long").alias("label"), "vec").mapInArrow(run, "bucket long, node long")
+    return nodes.select("node", F.xxhash64("label"), "vec").mapInArrow(run, "bucket long, node long")
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    """A mixing function on unsigned longs, one to one."""
+    with np.errstate(over="ignore"):
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9) + np.uint64(0x9E3779B97F4A7C15)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
 
 
 def _in_blocks(rows: DataFrame, key: str, sizes: DataFrame, n_sizes: int) -> DataFrame:
@@ -83,8 +93,16 @@ def _matrix(vec: pa.Array) -> np.ndarray:
     return x / np.sqrt((x * x).sum(axis=1))[:, None]
 
 
-def _first(ids: np.ndarray) -> np.ndarray:
-    return np.unique(ids, return_index=True)[1]
+def _kinds(labels: pa.Array, vec: pa.Array) -> Iterator[np.ndarray]:
+    """Places of the rows of each label and width."""
+    width = pc.list_value_length(vec).to_numpy(zero_copy_only=False)
+    code = pc.dictionary_encode(labels).indices.to_numpy(zero_copy_only=False)
+    if (code == code[0]).all() and (width == width[0]).all():
+        yield np.arange(len(code))
+        return
+    _, kind = np.unique(np.stack((code, width), axis=1), axis=0, return_inverse=True)
+    for k in range(int(kind.max()) + 1):
+        yield np.flatnonzero(kind.ravel() == k)
 
 
 def links(nodes: DataFrame, threshold: float = THRESHOLD, n: int | None = None) -> DataFrame:
@@ -94,21 +112,25 @@ def links(nodes: DataFrame, threshold: float = THRESHOLD, n: int | None = None)
     shared = entries.groupBy("bucket").agg(F.count("*").alias("count"), F.sum(F.xxhash64("node").cast("decimal(38,0)")).alias("who")).filter("count > 1")
     shared = durable(shared.groupBy("who", "count").agg(F.min("bucket").alias("bucket")).select("bucket", "count"))
     rows = _in_blocks(entries, "bucket", shared, shared.count())
-    rows = rows.select("group", "node").join(nodes.select("node", "vec"), "node").select("group", "node", "vec")
+    rows = rows.select("group", "node").join(nodes.select("node", "label", "vec"), "node").select("group", "node", "label", "vec")
 
     def forest(columns: list[pa.Array]) -> tuple | None:
-        """Edges of a spanning forest over the links among rows, by breadth-first search."""
-        ids = columns[1].to_numpy()
-        x, left = _matrix(columns[2]), _first(ids)
+        """Edges of spanning forests over the links among rows of one label and width, by
+        breadth-first search."""
         a, b = [], []
-        while len(left):
-            front, left = left[:1], left[1:]
-            while len(front) and len(left):
-                near = x[left] @ x[front].T >= threshold
-                hit = near.any(axis=1)
-                a.append(ids[front[near[hit].argmax(axis=1)]])
-                b.append(ids[left[hit]])
-                front, left = left[hit], left[~hit]
+        for kind in _kinds(columns[2], columns[3]):
+            if len(kind) < 2:
+                continue
+            ids = columns[1].to_numpy()[kind]
+            x, left = _matrix(columns[3].take(pa.array(kind))), np.unique(ids, return_index=True)[1]
+            while len(left):
+                front, left = left[:1], left[1:]
+                while len(front) and len(left):
+                    near = x[left] @ x[front].T >= threshold
+                    hit = near.any(axis=1)
+                    a.append(ids[front[near[hit].argmax(axis=1)]])
+                    b.append(ids[left[hit]])
+                    front, left = left[hit], left[~hit]
         return (np.concatenate(a), np.concatenate(b)) if a else None
 
     return by_group(rows, "group", forest, "a long, b long")
@@ -144,9 +166,9 @@ def near_duplicates(rows: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     placed = nodes.join(roots, nodes["node"] == roots["id"], "left").withColumn("root", F.coalesce("root", "node")).drop("id")
     placed = durable(placed)
     counted = durable(count_links(placed.select("root", "node", "vec", "copies"), threshold))
-    solved = durable(placed.select("label", "node", "root", "copies", F.col("vec").cast("array<float>").alias("vec")).join(counted, "node", "left").withColumn("n_links", F.coalesce("links", F.lit(0)) + F.col("copies") - 1).drop("links"))
+    solved = durable(placed.select("label", "node", "root", "copies", F.col("vec").cast(rows.schema["embedding"].dataType).alias("vec")).join(counted, "node", "left").withColumn("n_links", F.coalesce("links", F.lit(0)) + F.col("copies") - 1).drop("links"))
     own = solved.select(F.col("label").alias("_label"), F.col("vec").alias("_vec"), "n_links", "root", "copies")
-    out = rows.join(own, (rows["label"] == own["_label"]) & (rows["embedding"].cast("array<float>") == own["_vec"]), "left")
+    out = rows.join(own, (rows["label"] == own["_label"]) & (rows["embedding"] == own["_vec"]), "left")
     component = F.coalesce("root", "vec_id")
     return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), (component == F.col("vec_id")).alias("kept"))
 
