@@ -27,11 +27,23 @@ def lower(t):
 def odd(spark):
     """Odd rows with columns whose names clash with those used inside."""
     df = frame(spark, ODD).withColumn("source", F.when(F.col("doc_id") > 2, "a"))
-    for name in ("size", "key", "digest", "count", "_h", "_n", "fp", "root", "win", "label", "rid", "bucket"):
-        df = df.withColumn(name, F.lit("x"))
+    for name in CLASHES:
+        df = df.withColumn(name, F.lit("x" + name))
     return df
 
 
+CLASHES = (
+    "size", "key", "digest", "count", "_h", "_n", "_at", "_digest", "_p", "_gone", "_draw", "_order", "mix_shard", "shard", "row",
+    "fp", "root", "win", "label", "rid", "bucket", "found", "lang_pred", "score", "held_out", "source_size", "target", "pass", "mark", "joined",
+)
+
+
+def unchanged(out, df):
+    """Whether each row of out is a row of df, in all columns."""
+    assert out.columns == df.columns
+    assert set(map(tuple, out.collect())) <= set(map(tuple, df.collect()))
+
+
 def empty(spark):
     return frame(spark, [(1, "x")]).filter("doc_id = 0")
 
@@ -99,6 +111,55 @@ def test_mixed_rows_equal_what_was_taken(spark, docs01):
     assert got == want
 
 
+def test_a_long_document_does_not_keep_a_source_from_its_target(spark):
+    rows = [(0, "w " * 20_000, "a")] + [(i, "w " * 100, "a") for i in range(1, 10)] + [(100 + i, "w " * 50, "b") for i in range(400)]
+    rows += [(1000 + i, "w " * (3000 if i % 9 == 0 else 7), "c") for i in range(900)]
+    got = mixing.taken(spark.createDataFrame(rows, "doc_id long, text string, source string")).toPandas()
+    got["source"] = got["doc_id"].map(lambda i: "a" if i < 100 else "b" if i < 1000 else "c")
+    g = got.groupby("source").agg(taken=("taken", "sum"), target=("target", "first"), longest=("size", "max"))
+    assert (got["taken"] <= 3 * got["size"]).all()
+    assert abs(g.loc["a", "taken"] - g.loc["a", "target"]) <= 10_000 and abs(g.loc["b", "taken"] - g.loc["b", "target"]) <= 25
+    assert abs(g.loc["c", "taken"] - g.loc["c", "target"]) <= 4
+
+
+def test_targets_are_met_whatever_the_blocks(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "MAX_DRAWS", 30)  # few, large blocks
+    monkeypatch.setattr(mixing, "MAX_SHARDS", 3)
+    draw = random.Random(4)
+    rows = [(i, "w " * draw.randrange(1, 60), draw.choice("aab")) for i in range(2000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.taken(df).toPandas()
+    got["source"] = [rows[i][2] for i in got["doc_id"]]
+    g = got.groupby("source").agg(taken=("taken", "sum"), target=("target", "first"))
+    assert ((g["taken"] - g["target"]).abs() <= 2).all()
+    assert mixing.mixed(df).select("mix_shard").distinct().count() <= 3
+
+
+def test_draws_by_brute_force(spark):
+    """Every whole pass takes each document once; the rest is a random part, spread over the shards."""
+    rows = [(i, "w " * 5, "ab"[i % 2]) for i in range(6000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.mixed(df).toPandas()
+    want = {r["doc_id"]: r["copies"] for r in mixing.taken(df).collect()}
+    assert got.groupby("doc_id").size().to_dict() == {k: v for k, v in want.items() if v}
+    by_source = {s: [want[i] for i, _, t in rows if t == s] for s in "ab"}
+    for s, copies in by_source.items():
+        passes = min(copies)
+        assert set(copies) <= {passes, passes + 1}, s
+        taken = sum(5 * c for c in copies)
+        assert abs(taken - brute_targets([15_000, 15_000], [5, 2])["ab".index(s)]) <= 5
+    share = got.groupby("mix_shard")["source"].apply(lambda x: (x == "a").mean())
+    assert len(share) > 1 and (share - share.mean()).abs().max() < 0.25
+
+
+def test_mixed_odd_rows(spark):
+    df = odd(spark)
+    unchanged(mixing.mixed(df, shard_column=None), df)
+    unchanged(mixing.mixed(df), df)  # a column named mix_shard stays as it was
+    assert mixing.mixed(empty(spark)).count() == 0 and mixing.taken(empty(spark)).count() == 0
+    assert mixing.taken(df).count() == len(ODD)
+
+
 # --- 2 exact
 
 
@@ -126,7 +187,8 @@ def test_exact_odd_rows(spark):
     out = exact_dedup.exact_duplicates(odd(spark))
     assert out.count() == len(ODD) and out.filter("kept").count() == 5
     kept = exact_dedup.drop_exact_duplicates(odd(spark))
-    assert kept.columns == odd(spark).columns and kept.count() == 5
+    unchanged(kept, odd(spark))
+    assert kept.count() == 5
     assert {r["doc_id"] for r in kept.collect()} == {1, 3, 5, 6, 7}
     assert exact_dedup.exact_duplicates(empty(spark)).count() == 0
 
@@ -243,11 +305,61 @@ def test_languages(spark, docs01):
     assert got["score"].between(0, 1).all()
 
 
+def slow_profile(text):
+    """Trigrams one by one, each bound from its letters' vectors."""
+    s = " " + "".join(c if c.isalpha() else " " for c in text.lower()) + " "
+    s = re.sub(" +", " ", s)
+    out = np.zeros(language_id.DIMENSIONS)
+    vec = lambda c: language_id.letter_vectors(np.array([0 if c == " " else ord(c)], np.uint32))[0]
+    known = {c: vec(c) for c in set(s)}
+    for a, b, c in zip(s, s[1:], s[2:], strict=False):
+        out += np.roll(known[a], 2) * np.roll(known[b], 1) * known[c]
+    return out
+
+
+def test_profiles_by_brute_force(docs01):
+    texts = [r["text"] for r in docs01.limit(40).collect() if r["text"]] + ["Grüße aus Köln", "Привет, мир", "漢字かな交じり文", "a", "éa à"]
+    for t in texts:
+        t = t[:3000]
+        assert np.array_equal(language_id.profile(t), slow_profile(t))
+
+
+def test_letters_of_other_scripts_have_vectors_of_their_own():
+    v = language_id.letter_vectors(np.arange(0x3B1, 0x3B1 + 400, dtype=np.uint32))
+    near = np.abs(v @ v.T) / language_id.DIMENSIONS - np.eye(len(v))
+    assert near.max() < 0.2 and set(np.unique(v)) == {-1.0, 1.0}
+
+
+def test_predictions_by_brute_force(spark):
+    draw = random.Random(8)
+    words = {k: ["".join(draw.choice(a) for _ in range(draw.randrange(2, 7))) for _ in range(40)] for k, a in {"x": "abcdeé", "y": "abcdeß", "z": "αβγδε", "w": "абвгд"}.items()}
+    rows = []
+    for i in range(400):
+        lang = draw.choice("xyzw")
+        rows.append((i, " ".join(draw.choice(words[lang]) for _ in range(draw.randrange(1, 30))), lang))
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string").withColumn("held_out", language_id.held_out())
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in language_id.classify(df, language_id.fit(df.filter("not held_out"))).collect()}
+    sums = {k: np.zeros(language_id.DIMENSIONS) for k in "wxyz"}
+    for i, t, lang in rows:
+        if zlib.crc32(str(i).encode()) % 5:
+            p = slow_profile(t)
+            sums[lang] += p / np.linalg.norm(p)
+    for i, t, _ in rows:
+        p = slow_profile(t)
+        cos = {k: p @ v / np.linalg.norm(p) / np.linalg.norm(v) for k, v in sums.items()}
+        assert abs(max(cos.values()) - got[i][1]) < 1e-4 and cos[got[i][0]] > max(cos.values()) - 1e-4
+    right = sum(got[i][0] == lang for i, _, lang in rows if zlib.crc32(str(i).encode()) % 5 == 0)
+    assert right >= 0.95 * sum(zlib.crc32(str(i).encode()) % 5 == 0 for i, _, _ in rows)
+
+
 def test_language_odd_rows(spark, docs01):
     p = language_id.fit(docs01)
     got = language_id.classify(odd(spark), p).collect()
     assert len(got) == len(ODD) and {r["lang_pred"] for r in got if r["doc_id"] in (3, 4, 5)} == {"und"}
     assert language_id.drop_unidentified(odd(spark), p).count() == 6
+    unchanged(language_id.drop_unidentified(odd(spark), p), odd(spark))
+    marked = odd(spark).drop("held_out").withColumn("held_out", language_id.held_out())
+    assert all(not r["held_out"] for r in marked.collect() if r["doc_id"] is None)
     assert language_id.fit(empty(spark)) == {} and language_id.classify(odd(spark), {}).filter("lang_pred != 'und'").count() == 0
     assert language_id.profile("漢字 仮名") is not None and language_id.profile("12 34!") is None
 
@@ -295,6 +407,45 @@ def test_embeddings_with_clusters_and_odd_rows(spark, monkeypatch, block):
     assert embedding_dedup.near_duplicates(df.filter("vec_id < 0")).count() == 0
 
 
+def test_embeddings_of_far_labels_stay_apart(spark):
+    """Labels whose low bits are equal, mixed widths, and doubles that are one float."""
+    rng = np.random.default_rng(2)
+    v = rng.standard_normal(32)
+    rows = [(k, v.tolist(), lab) for k, lab in enumerate([0, 2**25, -1, 2**31, 2**40, 0])]
+    rows += [(10 + k, (v + 0.01 * rng.standard_normal(32)).tolist(), lab) for k, lab in enumerate([0, 2**25, -1, 2**31, 2**40])]
+    wide = rng.standard_normal(5000).tolist()
+    rows += [(20, wide, 0), (21, [*wide, 1e-3], 0), (22, [x * 1.0000001 for x in wide], 0), (23, [x * (1 + 1e-12) for x in wide], 0)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label long")
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.near_duplicates(df).collect()}
+    assert len(got) == len(rows)
+    by = {i: lab for i, _, lab in rows}
+    for a, _, lab in rows[:11]:
+        mates = [b for b in by if b < 20 and by[b] == lab]
+        assert got[a] == (len(mates) - 1, min(mates))
+    assert got[21] == (0, 21) and all(got[i] == (2, 20) for i in (20, 22, 23))
+
+
+def test_recall_at_a_hundred_thousand_vectors(spark, tmp_path):
+    """Pairs planted at cosines from 0.93 to 0.97 among 100,000 vectors of one label."""
+    rng = np.random.default_rng(9)
+    n, pairs, width = 100_000, 2000, 64
+    x = rng.standard_normal((n, width))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    other = rng.standard_normal((pairs, width))
+    other -= (other * x[:pairs]).sum(axis=1)[:, None] * x[:pairs]
+    other /= np.linalg.norm(other, axis=1)[:, None]
+    cos = np.linspace(0.9301, 0.97, pairs)
+    x[pairs : 2 * pairs] = cos[:, None] * x[:pairs] + np.sqrt(1 - cos**2)[:, None] * other
+    pd.DataFrame({"vec_id": np.arange(n), "embedding": list(x), "label": 1}).to_parquet(tmp_path / "v.parquet")
+    df = spark.read.parquet(str(tmp_path / "v.parquet"))
+    found = embedding_dedup.near_duplicates(df).filter("n_links > 0").toPandas()
+    hit = set(found["vec_id"])
+    assert hit <= set(range(2 * pairs))
+    recall = sum(k in hit for k in range(pairs)) / pairs
+    print("recall", recall)
+    assert recall >= 0.98
+
+
 # --- 7 passages
 
 
@@ -545,6 +696,7 @@ def test_simhash_odd_rows(spark):
     out = simhash.near_duplicates(odd(spark)).collect()
     assert len(out) == len(ODD) and {r["component_id"] for r in out if r["doc_id"] in (3, 4, 5)} == {3}
     assert simhash.drop_near_duplicates(odd(spark)).filter("doc_id in (2, 4, 5)").count() == 0
+    unchanged(simhash.drop_near_duplicates(odd(spark)), odd(spark))
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from meetwalk.llm import language_id, mixing, simhash
-from tests.llm.test_operators import brute_components, empty, odd
+from tests.llm.test_operators import brute_components, empty, odd, unchanged
 
 
 def test_stages(spark, docs01):
@@ -45,5 +45,5 @@ def test_odd_tables(spark):
             out = stage(spark, df, "")
             assert out.count() >= 0
             if name != "bpe_encode":
-                assert out.columns == df.columns
+                unchanged(out, df)
     assert language_id.drop_unidentified(odd(spark), {"en": language_id.profile("the text")}).filter(F.col("text").isNull()).count() == 0
