@@ -1,12 +1,17 @@
 """Byte-pair encoding and decoding with a tokenization automaton.
 
-Merges are compiled one after the other into a deterministic automaton over tokens. At first one
-state has an arc for every byte. Merging u and v gives every state with an arc u an arc uv, to
+Merges are compiled one after the other into an automaton over tokens. At first one state has an
+arc for every byte. The gadget of a merge of u and v gives every state with an arc u an arc uv, to
 where v led from there, and sends arcs u to a copy of their target that lacks v, so that u is
 never followed by v where the merge would have joined them. All arcs with one label enter one
 state, so a state is named after the label that enters it, and a copy differs from its original in
-one arc alone; the table keeps these differences and looks an arc up along them. A byte string has
-exactly one path, which is its encoding; the labels of the path, written out, are its decoding.
+one arc alone; the compiled form keeps these differences.
+
+That automaton is deterministic over tokens. Read byte by byte it is made deterministic too: a row
+of the table stands for the arcs that are under way, each from the state where it began, and its
+label is the one arc that is complete there, for every byte string has exactly one path. Rows are
+made when a byte first leads to them and are then looked up: encoding a word is one transition a
+byte, with no search, and the labels are read off from the end. Decoding writes the labels out.
 """
 
 from __future__ import annotations
@@ -14,7 +19,6 @@ from __future__ import annotations
 import gc
 import hashlib
 import json
-import os
 import struct
 from collections.abc import Iterator
 from functools import cache
@@ -27,16 +31,16 @@ from pyspark.sql import functions as F
 
 from meetwalk.llm.common import column_rows, short_batches, table
 
-#: The published pattern that splits text before the merges: one fixed value.
+#: The pattern that a ByteLevel pre-tokenizer with use_regex stands for: one fixed value.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Words whose encodings a worker remembers in each of two generations, so that its memory stays bounded.
 REMEMBERED = 120_000
-#: Answers about pairs of tokens that it remembers.
+#: Answers about pairs of tokens, and rows of the table, that it holds before it starts them anew.
 PAIRS = 200_000
+ROWS = 100_000
 FOREVER = 1 << 60
-END = -1
-#: No token has more bytes than this.
-MAX_TOKEN = 256
+#: Where no token has been read yet.
+START = (1 << 20) - 1
 
 
 @cache
@@ -70,14 +74,22 @@ class Automaton:
             self.left[uv], self.right[uv], self.born[uv] = u, v, when
             self.removed[u << 20 | v] = when
             live.add(uv)
-        self.whole = {token: i for token, i in tokens.items() if i in live}
-        #: Arcs of the first state by their bytes: nested tables, with the label at END.
-        self.start: dict = {}
-        for token, i in self.whole.items():
-            node = self.start
+        #: Arcs by their bytes: children of each node, and the label of the arc that ends there.
+        self.child: list[dict[int, int]] = [{}]
+        self.ends: list[int] = [-1]
+        for token, i in tokens.items():
+            if i not in live:
+                continue
+            node = 0
             for byte in token:
-                node = node.setdefault(byte, {})
-            node[END] = i
+                if byte not in self.child[node]:
+                    self.child[node][byte] = len(self.child)
+                    self.child.append({})
+                    self.ends.append(-1)
+                node = self.child[node][byte]
+            self.ends[node] = i
+        self.size = {i: len(t) for i, t in self.bytes_of.items()}
+        self._clear()
         #: Of words: ids joined by commas, bytes that the labels spell, ids as packed 32-bit numbers.
         self.memory: dict[str, tuple[str, bytes, bytes]] = {}
         self.before: dict[str, tuple[str, bytes, bytes]] = {}
@@ -109,51 +121,58 @@ class Automaton:
         ok = self.arcs[pair] = self._arc(pair >> 20, FOREVER, pair & 0xFFFFF)
         return ok
 
-    def encode_bytes(self, word: bytes) -> list[int]:
-        """The path of a byte string, by depth-first search with the longest arcs first. A place that
-        led nowhere is not tried again, for only one path leads to it."""
-        whole = self.whole.get(word)
-        if whole is not None:
-            return [whole]
-        arcs, n = self.arcs, len(word)
-        path: list[int] = []
-        begins: list[int] = []
-        waiting: list[list[dict]] = []
-        dead: set[int] = set()
-        at, last, along = 0, -1, self._along(word, 0)
-        while True:
-            while along:
-                j = at + len(along)
-                t = along.pop().get(END)
-                if t is not None and j not in dead:
-                    if last < 0:
-                        break
-                    ok = arcs.get(last << 20 | t)
-                    if ok if ok is not None else self._follows(last << 20 | t):
-                        break
-            else:
-                if not path:
-                    raise ValueError("a byte has no token")
-                dead.add(at)
-                at, along = begins.pop(), waiting.pop()
-                path.pop()
-                last = path[-1] if path else -1
-                continue
-            path.append(t)
-            if j == n:
-                return path
-            begins.append(at)
-            waiting.append(along)
-            at, last, along = j, t, self._along(word, j)
-
-    def _along(self, word: bytes, at: int) -> list[dict]:
-        """Tables of the arcs' bytes from a place on, as far as any arc goes."""
-        out, node = [], self.start
-        for byte in word[at : at + MAX_TOKEN]:
-            node = node.get(byte)
+    def _clear(self) -> None:
+        """The table with its first row only. Of each row: where a byte leads, the label that ends
+        there, and the arcs under way, as the state where an arc began and its node."""
+        self.step: list[dict[int, int]] = [{}]
+        self.label = [-1]
+        self.under_way: list[tuple[int, ...]] = [(START << 32,)]
+        self.row_of: dict[tuple[int, ...], int] = {}
+
+    def _row(self, row: int, byte: int) -> int:
+        """The row to which a byte leads, made if it is new."""
+        label, on = -1, []
+        for arc in self.under_way[row]:
+            node = self.child[arc & 0xFFFFFFFF].get(byte)
             if node is None:
-                break
-            out.append(node)
+                continue
+            state, t = arc >> 32, self.ends[node]
+            if t >= 0 and label < 0:
+                pair = state << 20 | t
+                ok = state == START or self.arcs.get(pair)
+                if self._follows(pair) if ok is None else ok:
+                    label = t
+            if self.child[node]:
+                on.append(state << 32 | node)
+        if label < 0:
+            raise ValueError("a byte has no token")
+        on.append(label << 32)
+        name = tuple(on)
+        at = self.row_of.get(name)
+        if at is None:
+            at = self.row_of[name] = len(self.step)
+            self.step.append({})
+            self.label.append(label)
+            self.under_way.append(name)
+        self.step[row][byte] = at
+        return at
+
+    def encode_bytes(self, word: bytes) -> list[int]:
+        """The labels of a byte string's path: a transition for each byte, then the labels from the end."""
+        if len(self.step) + len(word) > ROWS:
+            self._clear()
+        step, label, row = self.step, self.label, 0
+        seen = []
+        for byte in word:
+            at = step[row].get(byte)
+            row = self._row(row, byte) if at is None else at
+            seen.append(label[row])
+        out, at = [], len(word)
+        while at:
+            t = seen[at - 1]
+            out.append(t)
+            at -= self.size[t]
+        out.reverse()
         return out
 
     def _look_up(self, word: str) -> tuple[str, bytes, bytes]:
@@ -203,9 +222,29 @@ class Automaton:
         return b"".join(packed), ",".join(strings), b"".join(spelled).decode("utf-8", "replace")
 
 
+def _check(spec: dict) -> None:
+    """Refuses a file with a setting that would give other ids than ours."""
+    model, before = spec["model"], spec.get("pre_tokenizer") or {}
+    fine = {
+        "a byte-level BPE model": model.get("type") == "BPE" and not any(model.get(k) for k in ("dropout", "unk_token", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges")),
+        "a ByteLevel pre-tokenizer with use_regex and without add_prefix_space": before.get("type") == "ByteLevel" and before.get("use_regex", True) and not before.get("add_prefix_space", True),
+        "a ByteLevel decoder": (spec.get("decoder") or {}).get("type") == "ByteLevel",
+        "no normalizer": spec.get("normalizer") is None,
+        "no post-processor but ByteLevel": (spec.get("post_processor") or {"type": "ByteLevel"})["type"] == "ByteLevel",
+        "added tokens that stand as they are": not any(t.get(k) for t in spec.get("added_tokens", []) for k in ("single_word", "lstrip", "rstrip", "normalized")),
+        "a token for every byte": set(_byte_symbols()) <= set(model["vocab"]),
+        "ids below 2 ** 20 - 1": max(model["vocab"].values()) < START,
+    }
+    lacking = [k for k, ok in fine.items() if not ok]
+    if lacking:
+        raise ValueError("the vocabulary file must have " + "; ".join(lacking))
+
+
 def compile_vocabulary(raw: bytes) -> Automaton:
-    """The automaton of a byte-level vocabulary file in the JSON format of the tokenizers library."""
+    """The automaton of a byte-level vocabulary file in the JSON format of the tokenizers library.
+    Truncation and padding are not used; other settings that this module lacks are refused."""
     spec = json.loads(raw)
+    _check(spec)
     symbols = _byte_symbols()
     specials = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
     to_bytes = lambda s: bytes([symbols[c] for c in s])
@@ -229,12 +268,13 @@ def _automaton(raw: bytes) -> Automaton:
 def default_vocabulary() -> str:
     from meetwalk import _tokenizer_assets
 
-    return os.path.join(os.path.dirname(_tokenizer_assets.__file__), "byte_bpe_50k.json")
+    return str(_tokenizer_assets.path("byte_bpe_50k.json"))
 
 
 def encode(docs: DataFrame, vocabulary: str | None = None, ids: bool = True) -> DataFrame:
     """One row per row of docs: doc_id, n_tokens, ids_sha256, decoded_sha256, and the ids
-    themselves (token_ids) if wanted. A null text counts as empty: no token. The vocabulary file
+    themselves (token_ids) if wanted. A null text counts as empty: no token. Null and repeated ids
+    make no difference: each row has its own result. Other columns are not read. The vocabulary file
     is read by the driver and sent to the workers; its size does not depend on the data."""
     with open(vocabulary or default_vocabulary(), "rb") as f:
         sent = docs.sparkSession.sparkContext.broadcast(f.read())

@@ -591,6 +591,46 @@ def test_bpe_on_the_table(spark, docs01, reference):
     assert (back.loc[d["doc_id"]].to_numpy() == d["text"].to_numpy()).all()
 
 
+def test_bpe_table_is_deterministic(machine, reference):
+    """One transition a byte, and at every place exactly one of the arcs under way may end."""
+    rng = random.Random(7)
+    word = bytes(rng.choice(b"aeinrst") for _ in range(300))
+    machine.encode_bytes(word)
+    row = 0
+    for byte in word:
+        ends = {(a >> 32, machine.ends[n]) for a in machine.under_way[row] if (n := machine.child[a & 0xFFFFFFFF].get(byte)) is not None and machine.ends[n] >= 0}
+        fit = [t for q, t in ends if q == bpe.START or machine._arc(q, bpe.FOREVER, t)]
+        row = machine.step[row][byte]
+        assert fit == [machine.label[row]]
+    for n in range(1, 300, 7):  # a label is what the library's encoding of the prefix ends with
+        assert machine.encode_bytes(word[:n]) == reference.encode(word[:n].decode(), add_special_tokens=False).ids
+
+
+def test_bpe_table_starts_anew_when_full(reference, monkeypatch):
+    monkeypatch.setattr(bpe, "ROWS", 500)
+    with open(bpe.default_vocabulary(), "rb") as f:
+        small = bpe.compile_vocabulary(f.read())
+    rng = random.Random(3)
+    for _ in range(300):
+        text = "".join(rng.choice("abcdefghij klmno") for _ in range(40))
+        assert small.encode(text) == reference.encode(text, add_special_tokens=False).ids
+        assert len(small.step) <= 500
+
+
+def test_bpe_refuses_other_settings():
+    from meetwalk import _tokenizer_assets
+
+    with open(_tokenizer_assets.path("word_bpe_49k.json"), "rb") as f, pytest.raises(ValueError, match="vocabulary"):
+        bpe.compile_vocabulary(f.read())
+    import json
+
+    with open(bpe.default_vocabulary(), "rb") as f:
+        spec = json.loads(f.read())
+    spec["pre_tokenizer"]["add_prefix_space"] = True
+    with pytest.raises(ValueError, match="add_prefix_space"):
+        bpe.compile_vocabulary(json.dumps(spec).encode())
+
+
 def test_bpe_odd_rows(spark):
     got = bpe.encode(odd(spark)).collect()
     assert len(got) == len(ODD) and {r["n_tokens"] for r in got if r["doc_id"] in (3, 4)} == {0}
