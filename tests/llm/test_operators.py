@@ -244,6 +244,39 @@ def test_cuckoo_filter():
     assert f.contains(keys[2500:]).all() and f.contains(keys[:2500]).mean() < 0.02
 
 
+def test_filters_grow_with_insertions(spark, monkeypatch):
+    """Thirty times as many shared keys as at first: no filter is overfull, and shards are split."""
+    rows = lambda a, b: [(2 * i + k, f"shared line number {i}\nown line {i} {k} {a}") for i in range(a, b) for k in (0, 1)]
+    monkeypatch.setattr(line_dedup, "KEYS_PER_SHARD", 300)
+    monkeypatch.setattr(line_dedup, "ROWS_PER_TASK", 100)  # shards' rows go to several tasks
+    index = line_dedup.LineIndex.build(frame(spark, rows(0, 100)))
+    seen = {index.shards}
+    for a, b in ((100, 400), (400, 1000), (1000, 3000)):
+        index = index.insert(frame(spark, rows(a, b)))
+        seen.add(index.shards)
+        state = index.filters.select("slots", "used").collect()
+        assert sum(r["used"] for r in state) == b == index.n_shared
+        assert all(r["used"] <= 0.9 * r["slots"] for r in state) and len(state) == index.shards
+    assert len(seen) > 1
+    every = rows(0, 100) + rows(100, 400) + rows(400, 1000) + rows(1000, 3000)
+    assert line_result(index.apply(frame(spark, every))) == brute_lines(every)
+    asked = index._maybe_shared(line_dedup.references(frame(spark, every)))
+    assert 6000 <= asked.count() < 6100  # the filters rule out nearly all of the 6,000 other lines
+
+
+def test_cuckoo_filter_speed_and_stash():
+    rng = np.random.default_rng(1)
+    keys = [rng.bytes(16) for _ in range(100_000)]
+    f = line_dedup.CuckooFilter(len(keys))
+    f.insert(keys)
+    assert f.contains(keys).all() and not f.stash
+    tiny = line_dedup.CuckooFilter(100)
+    tiny.insert(keys[:3000])
+    assert tiny.contains(keys[:3000]).all()
+    tiny.delete(keys[:2990])
+    assert tiny.contains(keys[2990:3000]).all() and tiny.contains(keys[:2990]).mean() < 0.5
+
+
 def test_lines_odd_rows(spark):
     df = odd(spark)
     out = line_dedup.LineIndex.build(df).apply(df)
