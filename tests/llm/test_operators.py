@@ -699,6 +699,33 @@ def test_license_templates_with_small_changes(spark):
     assert got[1] == {"mit-text"} and got[2] == {"mit-text"} and got[3] == set() and "gpl" in got[4]
 
 
+def test_license_rows_that_share_an_id(spark):
+    """Half a notice in each of two rows is no notice, whether the rows share an id or have none."""
+    text = license_scan.TEMPLATES["bsd"][0]
+    w = text.split()
+    halves = [" ".join(w[: len(w) // 2]), " ".join(w[len(w) // 2 :])]
+    rows = [(1, halves[0]), (1, halves[1]), (None, halves[0]), (None, halves[1]), (2, text), (2, "nothing"), (None, text)]
+    got = license_scan.scan(frame(spark, rows)).collect()
+    assert sorted((r["doc_id"] or 0, len(r["found"] or [])) for r in got) == [(0, 0), (0, 0), (0, 1), (1, 0), (1, 0), (2, 0), (2, 1)]
+
+
+def test_license_spans_are_verified_by_their_words(spark):
+    """All k-grams of a template in disorder are votes, but not its words in their places."""
+    words = license_scan.words_of(license_scan.TEMPLATES["zlib"][0])
+    draw = random.Random(2)
+    grams = [words[i : i + 4] for i in range(len(words) - 3)]
+    near = list(words)
+    for k in range(10, len(near), 13):
+        near[k] = "other"
+    texts = [" ".join(words), " ".join(near), "x " * 30 + " ".join(words[:60] + ["and", "more"] + words[60:])]
+    draw.shuffle(grams)
+    texts.append(" ".join(x for g in grams for x in g))
+    got = {r["doc_id"]: r["found"] or [] for r in license_scan.scan(frame(spark, list(enumerate(texts)))).collect()}
+    assert [f["label"] for f in got[0]] == ["zlib"] and got[0][0]["cover"] == 1.0 and (got[0][0]["first"], got[0][0]["last"]) == (0, len(words) - 1)
+    assert [f["label"] for f in got[2]] == ["zlib"] and got[2][0]["cover"] == 1.0 and got[2][0]["first"] == 30
+    assert got[3] == [] and all(0.7 <= f["cover"] < 1 for f in got[1])
+
+
 def test_license_odd_rows(spark):
     assert license_scan.scan(odd(spark)).count() == len(ODD) and license_scan.scan(empty(spark)).count() == 0
 
@@ -793,7 +820,7 @@ def test_sql_on_planted_rows(spark, tmp_path, name):
 
     rng = np.random.default_rng(3)
     rows = [(i, "x " + base64.b64encode(rng.bytes(30)).decode() + " end token: abcdefgh /usr/local/lib/python/site-packages") for i in range(60)]
-    rows += [(100 + i, "y " + "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"), 32)) + "\n" + license_scan.TEMPLATES["mit-text"][i % 2] + " thisIsACamelCaseIdentifierName") for i in range(20)]
+    rows += [(100 + i, "y " + "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"), 32)) + "\n" + license_scan.TEMPLATES["mit-text"][i % 3].replace("restriction", "any restriction") + " thisIsACamelCaseIdentifierName") for i in range(20)]
     rows += [(200 + i, t) for i, t in enumerate(SECRETS)] + [(300, None), (301, ""), (302, "under the mit license under the mit license")]
     frame(spark, rows).coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
     got = QUERIES[name](spark, str(tmp_path)).toPandas()
