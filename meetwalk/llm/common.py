@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -23,6 +24,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def let_go(spark: SparkSession) -> None:
+    """Frees shuffle files of finished jobs that nothing can reach any more. Spark removes them when
+    the driver's collector finds them; a job of several large shuffles need not wait for that."""
+    gc.collect()
+    spark.sparkContext._jvm.java.lang.System.gc()
+
+
 def short_batches(df: DataFrame, rows: int = 1000) -> DataFrame:
     """df, of whole texts, for a Python function: lowers this session's number of rows that go to
     Python at once, if it is larger, so that a task holds a thousand texts and not ten thousand."""
