@@ -37,6 +37,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("OFF")
     took: dict[str, float] = {}
+    residuals: dict[str, float] = {}
 
     def timed(name, run):
         began = time.monotonic()
@@ -54,6 +55,7 @@ def main() -> None:
         q = sample_queries(t.nodes, N_QUERIES)
         p = WalkParams(r=R)
         idx = timed(f"{name}_subspace_build", lambda: subspace.build_index(None, WalkParams(r=R, max_passes=3), t=t))
+        residuals[name] = float(f"{idx.diagnostics['residual']:.3g}")  # 0: decomposed exactly on the driver; else three passes, not run to convergence
         timed(f"{name}_subspace_query", lambda: total(subspace.multi_source(idx, q)))
         timed(f"{name}_subspace_topk", lambda: subspace.top_k(idx, q, 10).count())
         if name in ("user_succession", "user_top3"):
@@ -64,7 +66,7 @@ def main() -> None:
     for name in ("co_part", "purchase_part", "shared_lines", "vector_neighbours"):
         timed(f"arcs_{name}", lambda n=name: BUILDERS[n](spark, sf_dir).count())
     headline = sum(v for k, v in took.items() if "_subspace_" in k)
-    print(json.dumps({"metric": "subspace_build_and_query_total", "value": round(headline, 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf_dir.rstrip("/")).removeprefix("sf")}))
+    print(json.dumps({"metric": "subspace_build_and_query_total", "value": round(headline, 3), "unit": "sec", "queries": took, "residuals": residuals, "sf": os.path.basename(sf_dir.rstrip("/")).removeprefix("sf")}))
     spark.stop()
 
 

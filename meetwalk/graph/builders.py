@@ -9,6 +9,8 @@ from meetwalk.graph.ids import dense_ids, two_kinds
 
 #: The arcs of the six-node worked example, nodes a to f as 0 to 5: fixed values.
 TOY_ARCS = [(3, 0), (3, 2), (3, 5), (0, 1), (2, 1), (4, 1), (0, 3), (4, 3), (5, 3), (2, 4), (5, 4)]
+#: Vectors in a block of the exact neighbour search.
+NEIGHBOUR_BLOCK = 2048
 
 
 def _arcs(df: DataFrame) -> DataFrame:
@@ -21,13 +23,13 @@ def toy_talk(spark: SparkSession) -> DataFrame:
 
 def user_succession_counts(events: DataFrame) -> DataFrame:
     """(src, dst, times): how often one user's event is followed by another user's. The order is
-    global; days are ordered each by itself, and joined by the last event of the day before."""
-    e = events.filter(F.col("user_id").isNotNull() & F.col("ts").isNotNull()).select("ts", "event_id", F.col("user_id").cast("long").alias("u"), F.to_date("ts").alias("day"))
-    within = Window.partitionBy("day").orderBy("ts", "event_id")
+    global; minutes are ordered each by itself, and joined by the first event of the next that has any."""
+    e = events.filter(F.col("user_id").isNotNull() & F.col("ts").isNotNull()).select("ts", "event_id", F.col("user_id").cast("long").alias("u"), F.date_trunc("minute", "ts").alias("minute"))
+    within = Window.partitionBy("minute").orderBy("ts", "event_id")
     steps = e.withColumn("nxt", F.lead("u").over(within))
-    ends = e.groupBy("day").agg(F.min_by("u", F.struct("ts", "event_id")).alias("first_u"))  # a row a day
-    following = ends.select("day", F.lead("first_u").over(Window.orderBy("day")).alias("next_first"))
-    steps = steps.join(F.broadcast(following), "day").withColumn("nxt", F.coalesce("nxt", "next_first"))
+    ends = e.groupBy("minute").agg(F.min_by("u", F.struct("ts", "event_id")).alias("first_u"))  # half a million rows a year
+    following = ends.select("minute", F.lead("first_u").over(Window.orderBy("minute")).alias("next_first"))
+    steps = steps.join(following, "minute").withColumn("nxt", F.coalesce("nxt", "next_first"))
     return steps.filter("nxt is not null and nxt != u").groupBy(F.col("u").alias("src"), F.col("nxt").alias("dst")).agg(F.count("*").alias("times"))
 
 
@@ -70,12 +72,14 @@ def host(url) -> F.col:
     return F.regexp_replace(F.lower(F.regexp_extract(url, r"^(?:[a-zA-Z]+://)?([^/:?#]+)", 1)), r"^(www|m)\.", "")
 
 
-def vector_neighbours(embeddings: DataFrame, k: int = 5, blocks: int = 8) -> DataFrame:
-    """The k nearest vectors by cosine, ties by id, by exact search. Rows are cut into blocks, each
-    pair of blocks is one task of dense products, and only k rows a vector and block move on."""
+def vector_neighbours(embeddings: DataFrame, k: int = 5, blocks: int | None = None) -> DataFrame:
+    """The k nearest vectors by cosine, ties by id, by exact search. Rows are cut into blocks of about
+    NEIGHBOUR_BLOCK (so that a task's product fits whatever the number of rows), each pair of blocks
+    is one task of dense products, and only k rows a vector and block move on."""
     import numpy as np
     import pandas as pd
 
+    blocks = blocks or max(8, -(-embeddings.count() // NEIGHBOUR_BLOCK))
     v = embeddings.filter("embedding is not null").select(F.col("vec_id").cast("long").alias("id"), F.transform("embedding", lambda x: x.cast("double")).alias("v"), F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("b"))
     spread = v.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
     rows = spread.select(F.col("b").alias("q"), F.col("other").alias("t"), F.lit(True).alias("asks"), "id", "v").union(spread.select(F.col("other").alias("q"), F.col("b").alias("t"), F.lit(False), "id", "v"))
@@ -97,6 +101,15 @@ def vector_neighbours(embeddings: DataFrame, k: int = 5, blocks: int = 8) -> Dat
     return _arcs(found.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k))
 
 
+def document_lines(documents: DataFrame, min_length: int = 20) -> DataFrame:
+    """Document to each line longer than min_length that it shares with others, as a graph of two
+    kinds: as many arcs as lines, where shared_lines has the square of a line's holders. Lines are
+    numbered in the order of their text."""
+    line = documents.select("doc_id", F.explode(F.split("text", "\n")).alias("key")).filter(F.length("key") > min_length).distinct()
+    line = line.join(line.groupBy("key").count().filter("count > 1").select("key"), "key", "left_semi")
+    return _arcs(two_kinds(line.join(dense_ids(line), "key"), "doc_id", "node"))
+
+
 def shared_lines(documents: DataFrame, min_length: int = 20) -> DataFrame:
     """Documents that share a line longer than min_length, both ways. Lines are joined by digest."""
     line = documents.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).filter(F.length("line") > min_length)

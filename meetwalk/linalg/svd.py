@@ -75,9 +75,11 @@ def start_block(nodes: DataFrame, width: int, seed: int) -> DataFrame:
 
 def orthonormalise(vecs: DataFrame, drop: float = 1e-12) -> DataFrame:
     """An orthonormal basis of the columns: Cholesky of the Gram matrix, twice for accuracy. Where
-    the columns depend on one another, eigenvectors above a cut replace it, and fewer columns remain."""
+    the columns depend on one another, eigenvectors above a cut replace it, and fewer columns remain.
+    The second round sees the first one's result as a map; only the last is written."""
+    total = None
     for _ in range(2):
-        g = gram(vecs)
+        g = gram(vecs if total is None else times_small(vecs, total))
         g = (g + g.T) / 2
         values = np.linalg.eigvalsh(g)
         if values[0] > 1e-10 * max(values[-1], 1e-300):
@@ -86,8 +88,8 @@ def orthonormalise(vecs: DataFrame, drop: float = 1e-12) -> DataFrame:
             values, vectors = np.linalg.eigh(g)
             keep = values > max(values[-1], 1e-300) * drop
             change = vectors[:, keep] / np.sqrt(values[keep])[None, :]
-        vecs = durable(times_small(vecs, change))
-    return vecs
+        total = change if total is None else total @ change
+    return durable(times_small(vecs, total))
 
 
 def _finish(t: Transitions, basis: DataFrame, r: int) -> Svd:
@@ -98,9 +100,8 @@ def _finish(t: Transitions, basis: DataFrame, r: int) -> Svd:
     sigma = np.sqrt(np.maximum(values[order], 0))
     k = min(r, int((sigma > max(sigma[0], 1e-300) * 1e-10).sum()) or 1)
     turn = vectors[:, order[:k]]
-    b = durable(times_small(basis, turn))
-    signs = _column_signs(b)
-    b = durable(times_small(b, np.diag(signs)))
+    signs = _column_signs(times_small(basis, turn))
+    b = durable(times_small(basis, turn * signs[None, :]))
     c = durable(times_small(back, turn * (signs / np.maximum(sigma[:k], 1e-300))[None, :]))
     return Svd(b, sigma[:k], c, sigma)
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meetwalk.graph.model import Transitions
-from meetwalk.params import UnknownNode, WalkParams
+from meetwalk.params import MAX_CELLS, BudgetExceeded, WalkParams
 from meetwalk.session import durable
 
 #: Steps between writing a walk out: the plan of a pass must not hold all passes before it.
@@ -57,9 +57,13 @@ def pair_score(t: Transitions, a: int, b: int, c: float, steps: int) -> DataFram
     return left.join(right, ["k", "node"]).agg(total.alias("score")).select(F.lit(a).alias("a"), F.lit(b).alias("b"), "score")
 
 
-def multi_source_series(t: Transitions, queries: DataFrame | list[int], c: float, steps: int) -> DataFrame:
+def multi_source_series(t: Transitions, queries: DataFrame | list[int], c: float, steps: int, max_cells: float = MAX_CELLS) -> DataFrame:
     """The iterative method in its per-query form: every node's walk against every query's, term by
-    term. Walks of all nodes are needed, so this grows with the square of the nodes."""
+    term. Walks of all nodes are needed, so this grows with the square of the nodes, and is refused
+    beyond max_cells."""
+    n = t.nodes.count()
+    if (cells := float(n) * n) > max_cells:
+        raise BudgetExceeded("walks of all nodes", cells, max_cells)
     everyone = walk_vectors(t, t.nodes.select(F.col("node").alias("query")), steps)
     asked = _seeds(t, queries).withColumnRenamed("query", "seed")
     right = everyone.join(F.broadcast(asked), "seed").select(F.col("seed").alias("query"), "k", F.col("node").alias("at"), F.col("mass").alias("other"))  # the given query set

@@ -25,8 +25,8 @@ from meetwalk.linalg.svd import Svd, truncated_svd
 from meetwalk.params import MAX_CELLS, BudgetExceeded, UnknownNode, WalkParams
 from meetwalk.session import durable
 
-#: Queries answered by one pass over the factor.
-CHUNK = 256
+#: Queries, and rows of the factor, that are multiplied at once.
+CHUNK, ROWS = 256, 4096
 
 
 @dataclass
@@ -125,26 +125,27 @@ def _scorer(idx: SubspaceIndex, ids: np.ndarray, right: np.ndarray):
     return score
 
 
+def _chunks(idx: SubspaceIndex, ids: np.ndarray, right: np.ndarray, chunk: int = CHUNK) -> list[tuple]:
+    """(ids, scorer) of runs of queries: a task holds ROWS times chunk scores at once, however many there are."""
+    return [(ids[s : s + chunk], _scorer(idx, ids[s : s + chunk], right[s : s + chunk])) for s in range(0, len(ids), chunk)]
+
+
 def multi_source(idx: SubspaceIndex, queries: DataFrame | list[int], chunk: int = CHUNK, max_cells: float | None = None) -> DataFrame:
     """(node, query, score) of every node against every distinct query: a map over the factor, in
     chunks of queries. With max_cells, an answer with more cells is refused; top_k is the way then."""
     ids, right = _queries(idx, queries)
     if max_cells is not None and (cells := float(len(ids)) * idx.factor.count()) > max_cells:
         raise BudgetExceeded("a full answer", cells, max_cells)
-    out = None
-    for s in range(0, max(len(ids), 1), chunk):
-        some = ids[s : s + chunk]
-        score = _scorer(idx, some, right[s : s + chunk])
-
-        def run(batches: Iterator[pa.RecordBatch], some=some, score=score) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for at in range(0, batch.num_rows, 4096):
-                    nodes, m = score(batch.slice(at, 4096))
+    chunks = _chunks(idx, ids, right, chunk)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, ROWS):
+                for some, score in chunks:
+                    nodes, m = score(batch.slice(at, ROWS))
                     yield pa.RecordBatch.from_arrays([pa.array(np.repeat(nodes, len(some))), pa.array(np.tile(some, len(nodes))), pa.array(m.ravel())], ["node", "query", "score"])
 
-        part = idx.factor.mapInArrow(run, "node long, query long, score double")
-        out = part if out is None else out.unionByName(part)
-    return out
+    return idx.factor.mapInArrow(run, "node long, query long, score double")
 
 
 def query(idx: SubspaceIndex, q: int) -> DataFrame:
@@ -164,21 +165,23 @@ def top_k(idx: SubspaceIndex, queries: DataFrame | list[int], k: int = 10, exclu
     """(query, rank, node, score), ties by node. Each task keeps its own k best a query, so the
     shuffle carries k rows a query and task, whatever the number of nodes."""
     ids, right = _queries(idx, queries)
-    score = _scorer(idx, ids, right)
+    chunks = _chunks(idx, ids, right)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        best_n, best_s = np.empty((0, len(ids)), np.int64), np.empty((0, len(ids)))
+        best = [(np.empty((0, len(some)), np.int64), np.empty((0, len(some)))) for some, _ in chunks]
         for batch in batches:
-            for at in range(0, batch.num_rows, 4096):
-                nodes, s = score(batch.slice(at, 4096))
-                if exclude_self:
-                    s[nodes[:, None] == ids[None, :]] = -np.inf
-                s = np.concatenate((best_s, s))
-                n = np.concatenate((best_n, np.broadcast_to(nodes[:, None], (len(nodes), len(ids)))))
-                order = np.lexsort((n, -np.round(s, 12)), axis=0)[:k]
-                best_n, best_s = np.take_along_axis(n, order, 0), np.take_along_axis(s, order, 0)
-        good = np.isfinite(best_s)
-        yield pa.RecordBatch.from_arrays([pa.array(np.broadcast_to(ids[None, :], best_n.shape)[good]), pa.array(best_n[good]), pa.array(best_s[good])], ["query", "node", "score"])
+            for at in range(0, batch.num_rows, ROWS):
+                for c, (some, score) in enumerate(chunks):
+                    nodes, s = score(batch.slice(at, ROWS))
+                    if exclude_self:
+                        s[nodes[:, None] == some[None, :]] = -np.inf
+                    s = np.concatenate((best[c][1], s))
+                    n = np.concatenate((best[c][0], np.broadcast_to(nodes[:, None], (len(nodes), len(some)))))
+                    order = np.lexsort((n, -np.round(s, 12)), axis=0)[:k]
+                    best[c] = np.take_along_axis(n, order, 0), np.take_along_axis(s, order, 0)
+        for (some, _), (n, s) in zip(chunks, best, strict=True):
+            good = np.isfinite(s)
+            yield pa.RecordBatch.from_arrays([pa.array(np.broadcast_to(some[None, :], n.shape)[good]), pa.array(n[good]), pa.array(s[good])], ["query", "node", "score"])
 
     local = idx.factor.mapInArrow(run, "query long, node long, score double")
     best = Window.partitionBy("query").orderBy(F.desc(F.round("score", 12)), "node")
@@ -197,12 +200,14 @@ def relevance(idx: SubspaceIndex, queries: DataFrame | list[int], agg: str = "su
         rows = idx.factor.join(F.broadcast(here), F.col("node") == F.col("q"), "left")  # the given query set
         score = dot + F.when(F.col("q").isNotNull(), 1.0).otherwise(0.0)
         return rows.select("node", (score / len(ids) if agg == "avg" else score).alias("score"))
-    score = _scorer(idx, ids, right)
+    chunks = _chunks(idx, ids, right)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            nodes, s = score(batch)
-            yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array(s.max(axis=1))], ["node", "score"])
+            for at in range(0, batch.num_rows, ROWS):
+                part = batch.slice(at, ROWS)
+                most = np.max([score(part)[1].max(axis=1) for _, score in chunks], axis=0)
+                yield pa.RecordBatch.from_arrays([part.column(part.schema.get_field_index("node")), pa.array(most)], ["node", "score"])
 
     return idx.factor.mapInArrow(run, "node long, score double")
 
@@ -211,7 +216,6 @@ def pair_scores(idx: SubspaceIndex, pairs: DataFrame) -> DataFrame:
     """(a, b, score) of given pairs: two joins, no dense block."""
     left, scale = ("b", 1.0) if idx.symmetric else ("f", idx.params.c)
     fa = idx.factor.select(F.col("node").alias("a"), F.col(left).alias("_l"))
-    fb = idx.factor.select(F.col("node").alias("b"), F.col("b").alias("_r"))
     fb = idx.factor.select(F.col("b").alias("_r"), F.col("node").alias("b"))
     dot = F.aggregate(F.zip_with("_l", "_r", lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x)
     return pairs.select("a", "b").join(fa, "a").join(fb, "b").select("a", "b", (F.when(F.col("a") == F.col("b"), 1.0).otherwise(0.0) + scale * dot).alias("score"))

@@ -10,6 +10,10 @@ class DivergentCoreError(ValueError):
     """The truncated step is too large for the damped series to have a sum."""
 
 
+class RankTooHigh(ValueError):
+    """A form that inverts the singular values has some that are zero."""
+
+
 class BudgetExceeded(MemoryError):
     """A dense object would have more cells than allowed."""
 

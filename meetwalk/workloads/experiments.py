@@ -9,13 +9,13 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from meetwalk.graph.model import Transitions
+from meetwalk.graph.model import Transitions, WalkGraph
 from meetwalk.graph.stats import sample_queries
 from meetwalk.linalg.core import core_kron_solve, core_squaring, core_weight
 from meetwalk.measures.accuracy import avg_diff
 from meetwalk.measures.cost import predicted_cost
-from meetwalk.measures.resources import timed
-from meetwalk.methods import pairs_iter, series, sketch, squaring, subspace, tensor
+from meetwalk.measures.resources import held, timed
+from meetwalk.methods import evolving, pairs_iter, series, sketch, squaring, subspace, tensor
 from meetwalk.params import WalkParams
 from meetwalk.sources.schemas import BENCH, struct
 from meetwalk.workloads.queries import BUILDERS, graph
@@ -93,7 +93,7 @@ def time_by_queries(s: SparkSession, d: str, sizes: tuple[int, ...] = (100, 300,
 
 def time_by_rank(s: SparkSession, d: str, ranks: tuple[int, ...] = (5, 10, 15, 20)) -> DataFrame:
     """Totals over the rank; the steps of rivals follow it."""
-    return sweep_grid(s, d, ("user_succession",), METHODS, (25,), ranks)
+    return sweep_grid(s, d, ("user_succession",), METHODS, (100,), ranks)
 
 
 def memory_cells(s: SparkSession, d: str, ranks: tuple[int, ...] = (5, 10, 20), sizes: tuple[int, ...] = (100, 300, 700)) -> DataFrame:
@@ -136,16 +136,18 @@ def accuracy_layout(rows: DataFrame) -> DataFrame:
     return rows.groupBy("graph").pivot("r").agg(F.first("avg_diff"))
 
 
-def damping(s: SparkSession, d: str) -> DataFrame:
-    """Accuracy and the damped radius for both customary values of c."""
-    t = Transitions.of(graph(s, d, "user_succession"))
+def damping(s: SparkSession, d: str, graphs: tuple[str, ...] = ("user_succession", "co_part")) -> DataFrame:
+    """Accuracy and the damped radius for both customary values of c, on two graphs."""
     rows = []
-    for c in (0.6, 0.8):
-        idx = subspace.build_index(None, WalkParams(c=c, r=5), t=t)
+    for name in graphs:
+        t = Transitions.of(graph(s, d, name))
         q = sample_queries(t.nodes, 50)
-        gap = avg_diff(subspace.multi_source(idx, q), series.exact_scores(t, q, c, 1e-8), t.nodes.count(), 50).first()[0]
-        rows.append((c, subspace.diagnose(idx)["damped_radius"], gap))
-    return s.createDataFrame(rows, "c double, damped_radius double, avg_diff double")
+        for c in (0.6, 0.8):
+            idx = subspace.build_index(None, WalkParams(c=c, r=5), t=t)
+            gap = avg_diff(subspace.multi_source(idx, q), series.exact_scores(t, q, c, 1e-8), t.nodes.count(), 50).first()[0]
+            rows.append((name, c, subspace.diagnose(idx)["damped_radius"], gap))
+        t.release()
+    return s.createDataFrame(rows, "graph string, c double, damped_radius double, avg_diff double")
 
 
 def tolerance(s: SparkSession, d: str) -> DataFrame:
@@ -162,9 +164,66 @@ def tolerance(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "eps double, longer boolean, turns int, core_error double, weight_error double")
 
 
-def six_methods(s: SparkSession, d: str) -> DataFrame:
-    """All methods on one small graph."""
-    return sweep_grid(s, d, ("nation_flow",), ("subspace", "tensor", "iteration", "sweep", "sweep_each", "squaring", "sketch"), (5,))
+def memory_measured(s: SparkSession, d: str, graphs: tuple[str, ...] = ("user_succession", "user_top3", "vector_neighbours"), ranks: tuple[int, ...] = (5, 20), sizes: tuple[int, ...] = (100, 300)) -> DataFrame:
+    """(graph, method, phase, r, q, bytes, driver_peak_mb, status): bytes that each phase's result
+    takes when it is held, by rank and number of queries; the driver's peak is that of the process so far."""
+    rows = []
+    for name in graphs:
+        t = Transitions.of(graph(s, d, name))
+        for r in ranks:
+            idx = subspace.build_index(None, WalkParams(r=r), t=t)
+            forms = {("subspace", "build", 0): lambda idx=idx: idx.factor, ("iteration", "query", 0): lambda r=r: pairs_iter.fixed_point(t, 0.6, r, max_cells=RIVAL_CELLS)}
+            for k in sizes:
+                q = sample_queries(t.nodes, k)
+                forms["subspace", "query", k] = lambda idx=idx, q=q: subspace.multi_source(idx, q)
+                forms["sweep", "query", k] = lambda r=r, q=q: series.sweep(t, q, 0.6, r)
+            for (method, phase, k), run in forms.items():
+                out, ph = timed(lambda run=run: held(run()))
+                rows.append((name, method, phase, r, k, out[1] if out else None, ph.peak_mb, ph.status))
+                if out:
+                    out[0].unpersist()
+        t.release()
+    return s.createDataFrame(rows, "graph string, method string, phase string, r int, q int, bytes long, driver_peak_mb double, status string")
+
+
+def six_methods(s: SparkSession, d: str, name: str = "nation_flow", n_queries: int = 5) -> DataFrame:
+    """(graph, method, seconds, avg_diff, status): all methods on one small graph, with their mean gap to
+    the exact scores. The evolving method starts from a graph that lacks some arcs, which then come."""
+    g = graph(s, d, name)
+    t = Transitions.of(g)
+    q = sample_queries(t.nodes, n_queries)
+    n, p = t.nodes.count(), WalkParams(r=5)
+    exact = subspace.durable(series.exact_scores(t, q, p.c))
+
+    def by_tensor() -> DataFrame:
+        f = tensor.factors(t, p.r, n)
+        places = np.searchsorted(f.ids, sorted(r["query"] for r in q.collect()))
+        return tensor.score_rows(s, f, places, tensor.tensor_query(f, tensor.tensor_precompute(f, p.c, RIVAL_CELLS), places, p.c, RIVAL_CELLS))
+
+    def by_evolving() -> DataFrame:
+        late = g.arcs.filter("(src + dst) % 5 = 0")
+        before = WalkGraph(g.arcs.join(late.select("src", "dst"), ["src", "dst"], "left_anti"), g.nodes)
+        state = evolving.start(before, q, p.c, 12)
+        return evolving.evolve_query(evolving.evolve(state, late, late.limit(0).select("src", "dst")))
+
+    asked = q.select("query")
+    runs = {
+        "subspace": lambda: subspace.multi_source(subspace.build_index(None, p, t=t), q),
+        "tensor": by_tensor,
+        "iteration": lambda: pairs_iter.fixed_point(t, p.c, p.r, max_cells=RIVAL_CELLS).join(asked, "query", "left_semi"),
+        "sweep": lambda: series.sweep(t, q, p.c, p.r),
+        "sweep_each": lambda: series.sweep(t, q, p.c, p.r, shared=False),
+        "squaring": lambda: squaring.dense_squaring(t, p.c, p.eps, max_cells=RIVAL_CELLS).join(asked, "query", "left_semi"),
+        "sketch": lambda: sketch.gaussian_sketch(t, q, p.c, 8, 64),
+        "evolving": by_evolving,
+    }
+    rows = []
+    for method, run in runs.items():
+        out, ph = timed(lambda run=run: subspace.durable(run().select("node", "query", "score")))
+        gap = avg_diff(out, exact, n, n_queries).first()[0] if out is not None else None
+        rows.append((name, method, None if math.isnan(ph.seconds) else ph.seconds, gap, ph.status))
+    t.release()
+    return s.createDataFrame(rows, "graph string, method string, seconds double, avg_diff double, status string")
 
 
 #: These report times or depend on floating-point detail, so they have no SQL.
@@ -173,6 +232,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "experiment_time_by_queries": time_by_queries,
     "experiment_time_by_rank": time_by_rank,
     "experiment_memory": memory_cells,
+    "experiment_memory_measured": memory_measured,
     "experiment_accuracy_by_rank": accuracy_by_rank,
     "experiment_damping": damping,
     "experiment_tolerance": tolerance,

@@ -38,6 +38,7 @@ BUILDERS: dict[str, Query] = {
     "turns": lambda s, d: B.turn_succession(load_table(s, d, "conversations")),
     "event_flow": lambda s, d: B.event_flow(load_table(s, d, "events")),
     "vector_neighbours": lambda s, d: B.vector_neighbours(load_table(s, d, "embeddings"), 5),
+    "document_lines": lambda s, d: B.document_lines(load_table(s, d, "documents")),
     "toy": lambda s, d: B.toy_talk(s),
 }
 

@@ -17,6 +17,7 @@ ARCS = {
     "purchase_part": "SELECT DISTINCT 2 * o_custkey AS src, 2 * l_partkey + 1 AS dst FROM orders JOIN lineitem ON o_orderkey = l_orderkey",
     "page_links": """SELECT DISTINCT 2 * page_id AS src, 2 * (dense_rank() OVER (ORDER BY key) - 1) + 1 AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS key FROM pages)""",
     "shared_lines": "WITH l AS (SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) > 20) SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM l a JOIN l b ON a.line = b.line AND a.doc_id <> b.doc_id",
+    "document_lines": "WITH l AS (SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) > 20), h AS (SELECT line, dense_rank() OVER (ORDER BY line) - 1 AS n FROM (SELECT line FROM l GROUP BY line HAVING count(*) > 1)) SELECT 2 * doc_id AS src, 2 * n + 1 AS dst FROM l JOIN h USING (line)",
     "part_supply": "SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem",
     "nation_flow": "SELECT src, dst FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY times DESC, dst) AS r FROM (SELECT c_nationkey::BIGINT AS src, s_nationkey::BIGINT AS dst, count(*) AS times FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY ALL)) WHERE r <= 4",
     "turns": "WITH c AS (SELECT conv_id, turn, concat_ws('|', role, text) AS key FROM conversations WHERE text IS NOT NULL), k AS (SELECT key, dense_rank() OVER (ORDER BY key) - 1 AS node FROM (SELECT DISTINCT key FROM c)), s AS (SELECT key, lead(key) OVER (PARTITION BY conv_id ORDER BY turn) AS nxt FROM c) SELECT DISTINCT a.node AS src, b.node AS dst FROM s JOIN k a ON s.key = a.key JOIN k b ON s.nxt = b.key",
