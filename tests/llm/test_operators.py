@@ -669,6 +669,35 @@ def test_near_passages_by_brute_force(spark):
         assert len(a & b) / len(a | b) >= 0.8 - 1e-9 and r["n_words"] >= 50 and len(a & b) >= 36
 
 
+def shared_pieces(seed, pairs, holders, own):
+    """Texts, and pairs of them that alone share a passage of two pieces of 30 words. Many other texts
+    hold the first piece in contexts of their own, and as many the second one, unless it is the pair's own."""
+    draw = random.Random(seed)
+    words = lambda n: [f"w{draw.randrange(10**9)}" for _ in range(n)]
+    texts, wanted = [], []
+    for _ in range(pairs):
+        one, two = words(30), words(30)
+        for piece in (one,) if own else (one, two):
+            texts += [words(draw.randrange(60, 100)) + piece + words(draw.randrange(60, 100)) for _ in range(holders)]
+        for _ in range(2):
+            texts.append(words(draw.randrange(60, 100)) + one + two + words(draw.randrange(60, 100)))
+        wanted.append((len(texts) - 2, len(texts) - 1))
+    return [(d, " ".join(w)) for d, w in enumerate(texts)], wanted
+
+
+@pytest.mark.parametrize("holders", [6, 40])
+@pytest.mark.parametrize("own", [True, False])
+def test_passages_of_pieces_that_others_hold(spark, holders, own):
+    """A piece of a passage that many other texts hold must not hide the two texts that hold all of it."""
+    rows, wanted = shared_pieces(31 + holders, 40, holders, own)
+    got = substring_dedup.near_duplicate_passages(frame(spark, rows)).collect()
+    found = {(r["match_doc_id"], r["doc_id"]) for r in got}
+    assert found <= set(wanted)  # no other two texts share 50 words
+    assert len(found) >= 0.95 * len(wanted), len(found)
+    whole = {(r["match_doc_id"], r["doc_id"]) for r in got if r["n_words"] >= 60}
+    assert len(whole) >= 0.9 * len(wanted), len(whole)
+
+
 def test_places_beyond_sixteen_million(monkeypatch):
     """Windows of a text so long that places need more than 24 bits."""
     n = (1 << 24) + 500
