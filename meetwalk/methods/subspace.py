@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from meetwalk.graph.model import Transitions, WalkGraph
-from meetwalk.linalg.blocks import cross_gram, gram_and_cross, names, spmm, times_small, width_of
+from meetwalk.linalg.blocks import cross_gram, gram_and_cross, names, spmm, times_small
 from meetwalk.linalg.core import CoreResult, core_fixed_point, core_kron_solve, core_projected, core_squaring, core_weight, spectral_radius, symmetric_root
 from meetwalk.linalg.svd import Svd, truncated_svd
 from meetwalk.params import MAX_CELLS, BudgetExceeded, UnknownNode, WalkParams

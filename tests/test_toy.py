@@ -103,6 +103,8 @@ def test_query_variants(spark, t):
     assert [r["node"] for r in best] == [3, 4]
     with pytest.raises(UnknownNode):
         subspace.multi_source(idx, [1, 99])
+    with pytest.raises(UnknownNode):
+        series.sweep(t, [1, 99], 0.6, 3)
     with pytest.raises(BudgetExceeded):
         subspace.all_pairs(idx, max_cells=10)
     assert subspace.multi_source(idx, []).count() == 0
