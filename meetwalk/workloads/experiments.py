@@ -186,9 +186,10 @@ def memory_measured(s: SparkSession, d: str, graphs: tuple[str, ...] = ("user_su
     return s.createDataFrame(rows, "graph string, method string, phase string, r int, q int, bytes long, driver_peak_mb double, status string")
 
 
-def six_methods(s: SparkSession, d: str, name: str = "nation_flow", n_queries: int = 5) -> DataFrame:
+def six_methods(s: SparkSession, d: str, name: str = "user_succession", n_queries: int = 5) -> DataFrame:
     """(graph, method, seconds, avg_diff, status): all methods on one small graph, with their mean gap to
-    the exact scores. The evolving method starts from a graph that lacks some arcs, which then come."""
+    the exact scores. Queries without in-links would tell nothing, for their only score is their own: on the
+    nation graph all of the first ones are such. The evolving method starts from a graph that lacks some arcs, which then come."""
     g = graph(s, d, name)
     t = Transitions.of(g)
     q = sample_queries(t.nodes, n_queries)
